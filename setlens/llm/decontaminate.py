@@ -149,7 +149,7 @@ windows AS (SELECT DISTINCT item, size, array_to_string(w[i:i + size - 1], ' ')
 sizes AS (SELECT DISTINCT size FROM windows),
 grams AS (SELECT r, i, size, array_to_string(w[i:i + size - 1], ' ') AS gram FROM d, sizes, LATERAL (SELECT unnest(range(1, len(w) - size + 2)) AS i)),
 found AS (SELECT g.r, g.i, g.size, x.item FROM grams g JOIN windows x ON g.size = x.size AND g.gram = x.gram),
-hits AS (SELECT r, count(DISTINCT at) AS n_hit FROM (SELECT r, unnest(range(i, i + size)) AS at FROM found) GROUP BY r),
+hits AS (SELECT r, count(DISTINCT word) AS n_hit FROM (SELECT r, unnest(range(i, i + size)) AS word FROM found) GROUP BY r),
 named AS (SELECT r, count(*) AS n_items, string_agg(item, ',' ORDER BY item) AS items FROM (SELECT DISTINCT r, item FROM found WHERE item IS NOT NULL) GROUP BY r)
 SELECT d.doc_id, CAST(len(d.w) AS BIGINT) AS n_words, CAST(coalesce(n_hit, 0) AS BIGINT) AS n_hit, CAST(coalesce(n_items, 0) AS BIGINT) AS n_items,
        sha256(coalesce(items, '')) AS items_sha256, coalesce(n_hit, 0) > 0 AS contaminated
