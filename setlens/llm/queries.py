@@ -2,17 +2,20 @@
 
 from __future__ import annotations
 
-from . import decontaminate, licenses, mixing, secret_scan, token_counts
+from . import decontaminate, licenses, mixing, neighbours, secret_scan, token_counts, toxicity
 
 QUERIES = {
     "op1_token_counts": token_counts.op1_token_counts,
     "op2_benchmark_decontamination": decontaminate.op2_benchmark_decontamination,
+    "op3_nearest_neighbours": neighbours.op3_nearest_neighbours,
+    "op4_toxicity": toxicity.op4_toxicity,
     "op5_mix_sources": mixing.op5_mix_sources,
     "op8_license_scan": licenses.op8_license_scan,
     "op9_secret_scan": secret_scan.op9_secret_scan,
 }
 ORACLES = {
     "op2_benchmark_decontamination": decontaminate.ORACLE,
+    "op3_nearest_neighbours": neighbours.ORACLE,
     "op5_mix_sources": mixing.ORACLE,
     "op8_license_scan": licenses.oracle(),
 }
