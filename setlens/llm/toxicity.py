@@ -4,9 +4,9 @@ A word is a path of pieces: its first 4 bytes, its first 6, and the whole word (
 bytes). For each class an absolute-discount model gives P(piece | shorter piece); what the discount frees goes to a
 backoff that both classes share, whose counts are the numbers of documents that hold the piece (a Kneser-Ney
 continuation count: in how many contexts, not how often). So a rare word is judged by the class's counts of its stem, and a
-piece that neither class has seen says nothing. A document's evidence is the mean over its words of
-log P(word | toxic) - log P(word | ordinary); a logistic curve over that mean, and the mean times the root of the length,
-turns it into a score.
+piece that fewer than LEAST_DOCS documents hold says nothing of its own. A document's evidence is the length-normalised difference of
+its two log-likelihoods, log P(word | toxic) - log P(word | ordinary) averaged over its words, and the same
+for what single words have beyond EXCESS, since insults are few among many ordinary words; a logistic curve over both turns it into a score.
 
 The models are fitted on a bounded sample of labelled rows: at most `per_class` toxic documents and three times as
 many ordinary ones, the least by hash of the id, of which one in FOLDS only serves to fit the curve. Every document is scored over
@@ -35,6 +35,8 @@ PIECES = (4, 6)
 DISCOUNT = 0.75
 #: A piece is kept if its log ratio differs by this from that of the piece before.
 TELLING = 0.25
+LEAST_DOCS = 5
+EXCESS = 2.0
 WORD_BYTES = byte_set("alnum")
 
 
@@ -100,6 +102,7 @@ def log_ratios(level, piece, parent, toxic_n, ordinary_n, docs) -> list[tuple[np
             logs.append(np.log(np.where(total > 0, seen, share)))
         before = lookup(above, up, np.zeros(len(up)))
         value = before + logs[0] - logs[1]
+        value = np.where(docs[mine] >= LEAST_DOCS, value, before)
         keep = np.abs(value - before) >= (TELLING if k else TELLING / 2)
         order = np.argsort(p[keep])
         tables.append((p[keep][order], value[keep][order]))
@@ -123,20 +126,23 @@ def quick(known: tuple[np.ndarray, np.ndarray]) -> np.ndarray:
     return bits
 
 
-def mean_evidence(column: pa.Array, tables, bits) -> tuple[np.ndarray, np.ndarray]:
-    """(mean log ratio, words) of each text."""
+def mean_evidence(column: pa.Array, tables, bits) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(mean log ratio, mean of what exceeds EXCESS, words) of each text."""
     levels, firsts = piece_hashes(column)
     value = np.zeros(len(levels[0]))
     for hashes, known, bit in zip(levels, tables, bits, strict=True):
         maybe = np.flatnonzero(bit[(hashes >> np.uint64(42)).astype(np.int64)])
         value[maybe] = lookup(known, hashes[maybe], value[maybe])
-    sums = np.concatenate([[0.0], np.cumsum(value)])
     words = lengths_of(firsts)
-    return (sums[firsts[1:]] - sums[firsts[:-1]]) / np.maximum(words, 1), words
+    means = []
+    for each in (value, np.maximum(value - EXCESS, 0)):
+        sums = np.concatenate([[0.0], np.cumsum(each)])
+        means.append((sums[firsts[1:]] - sums[firsts[:-1]]) / np.maximum(words, 1))
+    return *means, words
 
 
-def features(mean: np.ndarray, words: np.ndarray) -> np.ndarray:
-    return np.stack([np.ones(len(mean)), mean * 10, mean * np.sqrt(words)], axis=1)
+def features(mean: np.ndarray, excess: np.ndarray, words: np.ndarray) -> np.ndarray:
+    return np.stack([np.ones(len(mean)), mean * 10, excess * 50, excess * np.sqrt(words)], axis=1)
 
 
 def fit_curve(x: np.ndarray, y: np.ndarray, weight: np.ndarray) -> np.ndarray:
@@ -156,15 +162,15 @@ def evidence(docs: DataFrame, keep: list[str], sent) -> DataFrame:
     """keep, mean, words; sent: a broadcast of the kept pieces."""
     text = keep.index("text")
     fields = [docs.schema[c] for c in keep]
-    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in fields) + ", evidence_mean double, evidence_words long"
+    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in fields) + ", evidence_mean double, evidence_excess double, evidence_words long"
 
     def make():
         tables = sent.value
         bits = [quick(t) for t in tables]
 
         def step(batch: pa.RecordBatch) -> pa.RecordBatch:
-            mean, words = mean_evidence(batch.column(text), tables, bits)
-            return pa.RecordBatch.from_arrays([*batch.columns, pa.array(mean), pa.array(words.astype(np.int64))], names=[*keep, "evidence_mean", "evidence_words"])
+            mean, excess, words = mean_evidence(batch.column(text), tables, bits)
+            return pa.RecordBatch.from_arrays([*batch.columns, pa.array(mean), pa.array(excess), pa.array(words.astype(np.int64))], names=[*keep, "evidence_mean", "evidence_excess", "evidence_words"])
 
         return step
 
@@ -176,11 +182,11 @@ class ToxicityModel:
         self.tables, self.curve, self.prior = tables, curve, prior
 
     def score_column(self):
-        mean, words = F.col("evidence_mean"), F.col("evidence_words")
+        mean, excess, words = F.col("evidence_mean"), F.col("evidence_excess"), F.col("evidence_words")
         if self.curve is None:
             return F.lit(float(self.prior))
-        a, b, c = map(float, self.curve)
-        return F.lit(1.0) / (F.lit(1.0) + F.exp(-(F.lit(a) + mean * 10 * b + mean * F.sqrt(words.cast("double")) * c)))
+        a, b, c, d = map(float, self.curve)
+        return F.lit(1.0) / (F.lit(1.0) + F.exp(-(F.lit(a) + mean * 10 * b + excess * 50 * c + excess * F.sqrt(words.cast("double")) * d)))
 
     def score(self, docs: DataFrame, keep: list[str]) -> DataFrame:
         sent = docs.sparkSession.sparkContext.broadcast(self.tables)
@@ -203,12 +209,12 @@ def fit_toxicity(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS)
     counts = count_pieces(sample.where(~F.col("curve"))).where(F.col("toxic_n") + F.col("ordinary_n") >= 2).toPandas()
     tables = log_ratios(*(counts[c].to_numpy() for c in ("level", "piece", "parent", "toxic_n", "ordinary_n", "docs")))
     sent = docs.sparkSession.sparkContext.broadcast(tables)
-    seen = evidence(sample.where(F.col("curve")), ["text", "toxic"], sent).select("toxic", "evidence_mean", "evidence_words").toPandas()
+    seen = evidence(sample.where(F.col("curve")), ["text", "toxic"], sent).select("toxic", "evidence_mean", "evidence_excess", "evidence_words").toPandas()
     y = seen["toxic"].to_numpy(float)
     if not 0 < y.sum() < len(y):
-        return ToxicityModel(tables, np.array([np.log(prior / (1 - prior)), 1.0, 1.0]), prior)
+        return ToxicityModel(tables, np.array([np.log(prior / (1 - prior)), 1.0, 1.0, 1.0]), prior)
     weight = np.where(y == 1, prior * len(y) / y.sum(), (1 - prior) * len(y) / (len(y) - y.sum()))
-    curve = fit_curve(features(seen["evidence_mean"].to_numpy(), seen["evidence_words"].to_numpy()), y, weight)
+    curve = fit_curve(features(*(seen[c].to_numpy() for c in ("evidence_mean", "evidence_excess", "evidence_words"))), y, weight)
     return ToxicityModel(tables, curve, prior)
 
 
