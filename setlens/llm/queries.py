@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import decontaminate, licenses, mixing, neighbours, secret_scan, token_counts, toxicity
+from . import decontaminate, jaccard, licenses, mixing, neighbours, secret_scan, token_counts, toxicity
 
 QUERIES = {
     "op1_token_counts": token_counts.op1_token_counts,
@@ -12,10 +12,12 @@ QUERIES = {
     "op5_mix_sources": mixing.op5_mix_sources,
     "op8_license_scan": licenses.op8_license_scan,
     "op9_secret_scan": secret_scan.op9_secret_scan,
+    "op10_ngram_jaccard": jaccard.op10_ngram_jaccard,
 }
 ORACLES = {
     "op2_benchmark_decontamination": decontaminate.ORACLE,
     "op3_nearest_neighbours": neighbours.ORACLE,
     "op5_mix_sources": mixing.ORACLE,
     "op8_license_scan": licenses.oracle(),
+    "op10_ngram_jaccard": jaccard.ORACLE,
 }
