@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
 from collections.abc import Callable, Iterator
 
@@ -23,12 +24,19 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def cut(df: DataFrame) -> DataFrame:
-    """df with its lineage cut, kept in the folder that the cluster names in spark.checkpoint.dir."""
+    """df with its lineage cut, kept in the folder that the cluster names in spark.checkpoint.dir.
+
+    What led to it isn't needed any more; Spark deletes shuffle files of plans that neither side still holds, so both
+    sides are asked to collect their garbage."""
     spark = df.sparkSession
     context = spark.sparkContext
     if context.getCheckpointDir() is None:
         context.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="checkpoint-"))
-    return df.checkpoint(eager=True)
+    out = df.checkpoint(eager=True)
+    del df
+    gc.collect()
+    context._jvm.System.gc()
+    return out
 
 
 def crc_remainder(column: str, modulus: int):
