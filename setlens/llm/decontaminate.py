@@ -135,6 +135,25 @@ def overlap_report(docs: DataFrame, benchmark: DataFrame, n: int = WINDOW) -> Da
     )
 
 
+def drop_contaminated(docs: DataFrame, benchmark: DataFrame, n: int = WINDOW, block_bytes: int = BLOCK_BYTES) -> DataFrame:
+    """The rows of docs, every column as it was, none of whose words is hit; one scan for each block of the benchmark."""
+    names = docs.columns
+    at = names.index("text")
+    for items in blocks(benchmark, block_bytes):
+        sent = docs.sparkSession.sparkContext.broadcast(items)
+
+        def make(sent=sent):
+            found = automaton(sent.value, n)
+
+            def step(batch: pa.RecordBatch) -> pa.RecordBatch:
+                return batch.filter(pa.array([scan(t, found)[1] is None for t in batch.column(at).to_pylist()], pa.bool_()))
+
+            return step
+
+        docs = map_arrow(docs, make, docs.schema)
+    return docs
+
+
 def op2_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return overlap_report(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 

@@ -357,10 +357,17 @@ def near_duplicates(docs: DataFrame, sample: int = SAMPLE) -> DataFrame:
 
 
 def keep_one(docs: DataFrame, sample: int = SAMPLE) -> DataFrame:
-    """The rows of docs, every column as it was, that are the first of their component; of rows that share that doc_id all stay, and rows without words."""
-    found = near_duplicates(docs.select("doc_id", "text"), sample).where((F.col("n_shingles") > 0) & ~F.col("doc_id").eqNullSafe(F.col("component_id")))
-    gone = cut(found.select("doc_id").distinct())
-    return docs.join(gone, docs["doc_id"].eqNullSafe(gone["doc_id"]), "left_anti")
+    """docs with one document of each component, the one of least doc_id (then text hash); rows without words all stay, equal rows become one."""
+    row = F.struct(F.col("doc_id"), F.xxhash64("text").alias("text_hash"))
+    rows = docs.select(row.alias("doc_id"), "text")
+    found = near_duplicates(rows, sample).where("n_shingles > 0")
+    gone = cut(found.where(~F.col("doc_id").eqNullSafe(F.col("component_id"))).select("doc_id").distinct())
+    again = cut(found.groupBy("doc_id").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("doc_id"))
+    same = lambda other: row.eqNullSafe(other["doc_id"])
+    kept = docs.join(gone, same(gone), "left_anti")
+    if not again.limit(1).count():
+        return kept
+    return kept.join(again, same(again), "left_anti").unionAll(kept.join(again, same(again), "left_semi").dropDuplicates(["doc_id", "text"]))
 
 
 def op10_ngram_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
