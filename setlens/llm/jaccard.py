@@ -361,9 +361,9 @@ def keep_one(docs: DataFrame, sample: int = SAMPLE) -> DataFrame:
     row = F.struct(F.col("doc_id"), F.xxhash64("text").alias("text_hash"))
     rows = docs.select(row.alias("doc_id"), "text")
     found = near_duplicates(rows, sample).where("n_shingles > 0")
-    gone = cut(found.where(~F.col("doc_id").eqNullSafe(F.col("component_id"))).select("doc_id").distinct())
-    again = cut(found.groupBy("doc_id").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("doc_id"))
-    same = lambda other: row.eqNullSafe(other["doc_id"])
+    gone = cut(found.where(~F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("row_id")).distinct())
+    again = cut(found.groupBy("doc_id").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select(F.col("doc_id").alias("row_id")))
+    same = lambda other: row.eqNullSafe(other["row_id"])
     kept = docs.join(gone, same(gone), "left_anti")
     if not again.limit(1).count():
         return kept
