@@ -73,7 +73,7 @@ def pieces(data: np.ndarray, offsets: np.ndarray, length: int):
 
 
 def anchor_counts(docs: DataFrame, length: int = LENGTH) -> DataFrame:
-    """(rank, n) of anchors."""
+    """(rank, n) of anchors; ranks are scrambled again, since anchors are minima and their high bits alike."""
 
     def make():
         def step(batch: pa.RecordBatch) -> pa.RecordBatch:
@@ -83,7 +83,7 @@ def anchor_counts(docs: DataFrame, length: int = LENGTH) -> DataFrame:
                     at = Positions(part, length)
                     a = at.anchors[starts]
                     new = np.concatenate([[True], (a[1:] != a[:-1]) | (rows[1:] != rows[:-1])])
-                    found.append(at.halves[a[new]])
+                    found.append(scramble(at.halves[a[new]]))
             rank, n = np.unique(np.concatenate(found), return_counts=True)
             return pa.RecordBatch.from_arrays([pa.array(rank.view(np.int64)), pa.array(n.astype(np.int64))], names=["rank", "n"])
 
@@ -120,7 +120,7 @@ def with_cells(docs: DataFrame, anchors, length: int = LENGTH) -> DataFrame:
                     continue
                 at = Positions(part, length)
                 a = at.anchors[starts]
-                address = (at.halves[a] >> np.uint64(64 - bits)).astype(np.int64)
+                address = (scramble(at.halves[a]) >> np.uint64(64 - bits)).astype(np.int64)
                 hit = (words[address >> 5] >> (address & 31).astype(np.uint32)) & np.uint32(1) == 1
                 p, a, r = starts[hit], a[hit], rows[hit]
                 if not len(p):
