@@ -226,7 +226,21 @@ def score_toxicity(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLAS
 
 def drop_toxic(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS) -> DataFrame:
     """The rows of docs, every column as it was, that aren't predicted toxic."""
-    return fit_toxicity(docs, labels, per_class).score(docs, docs.columns).where(F.col("score") < 0.5).select(*docs.columns)
+    model = fit_toxicity(docs, labels, per_class)
+    at, names = docs.columns.index("text"), docs.columns
+    sent = docs.sparkSession.sparkContext.broadcast((model.tables, model.curve, model.prior))
+
+    def make():
+        tables, curve, prior = sent.value
+        bits = [quick(t) for t in tables]
+
+        def step(batch: pa.RecordBatch) -> pa.RecordBatch:
+            logit = features(*mean_evidence(batch.column(at), tables, bits)) @ curve if curve is not None else np.full(batch.num_rows, prior - 0.5)
+            return pa.RecordBatch.from_arrays(batch.columns, names=names).filter(pa.array(logit < 0))
+
+        return step
+
+    return map_arrow(docs, make, docs.schema)
 
 
 def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
