@@ -38,9 +38,8 @@ FREQUENT = 200_000
 SMALL_TILE = 8
 #: A tile of more rows is worked off in parts of this size.
 PART = 1 << 16
-#: Bits of the bitmap of candidate set ids, and of a signature.
+#: Address bits of the bitmap of candidate set ids.
 FILTER_BITS = 24
-SIGNATURE = 1024
 TOP = np.uint64(1 << 63)
 
 
@@ -81,8 +80,8 @@ def prefix_length(n: int) -> int:
 
 
 def signature(s: np.ndarray) -> bytes:
-    """Parities of the elements hashed to a power of two of bits, about as many as elements, at most SIGNATURE."""
-    bits = min(SIGNATURE, max(64, 1 << (len(s) - 1).bit_length()))
+    """Parities of the elements hashed to a power of two of bits, as many as elements at least: fewer would fill up and allow any overlap."""
+    bits = max(64, 1 << (len(s) - 1).bit_length())
     return np.packbits((np.bincount((scramble(s) & np.uint64(bits - 1)).astype(np.int64), minlength=bits) & 1).astype(np.uint8)).tobytes()
 
 
