@@ -1,4 +1,9 @@
 """All queries by name, and their SQL."""
 
+from setlens.plans import graph_queries
+
 QUERIES: dict = {}
 ORACLES: dict = {}
+for _part in (graph_queries,):
+    QUERIES |= _part.QUERIES
+    ORACLES |= _part.ORACLES
