@@ -7,7 +7,7 @@ n - ceil(t n) + 1 elements, so prefix elements are the tiles in which documents
 one from the start, and within a tile
 
 - sets whose sizes rule a link out are passed over;
-- in a tile of few sets all pairs are candidates, in a large one each set meets the first of its size band only;
+- in a tile of few sets all pairs are candidates, in a large one each set meets the first of its size band and one more;
 - a candidate survives if hashed bitmaps allow the overlap: |A xor B| is at least the bits in which the bitmaps' parities
   differ, which bounds the overlap from above;
 - survivors are decided by exact intersection of the sorted arrays.
@@ -80,8 +80,8 @@ def prefix_length(n: int) -> int:
 
 
 def signature(s: np.ndarray) -> bytes:
-    """Parities of the elements hashed to a power of two of bits, as many as elements at least: fewer would fill up and allow any overlap."""
-    bits = max(64, 1 << (len(s) - 1).bit_length())
+    """Parities of the elements hashed to a power of two of bits, four for each element at least: fewer fill up and allow too much overlap."""
+    bits = max(64, 1 << (4 * len(s) - 1).bit_length())
     return np.packbits((np.bincount((scramble(s) & np.uint64(bits - 1)).astype(np.int64), minlength=bits) & 1).astype(np.uint8)).tobytes()
 
 
@@ -157,8 +157,14 @@ def tile_pairs(h: np.ndarray, n: np.ndarray, sid: np.ndarray):
     firsts = np.flatnonzero(large & lead & (start != np.arange(len(h))))
     left.append(leader[firsts - 1])
     right.append(firsts)
+    # and each meets the next one in an order of the tile's own, so that members of a family meet many others over its tiles
+    at = np.flatnonzero(large)
+    at = at[np.lexsort((scramble(sid[at].view(np.uint64) ^ scramble(h[at].view(np.uint64))), h[at]))]
+    beside = np.flatnonzero(h[at][1:] == h[at][:-1])
+    left.append(at[beside])
+    right.append(at[beside + 1])
     a, b = np.concatenate(left), np.concatenate(right)
-    fit = 4 * n[a] >= 3 * n[b]
+    fit = 3 * np.maximum(n[a], n[b]) <= 4 * np.minimum(n[a], n[b])
     return a[fit], b[fit], large
 
 
@@ -330,7 +336,9 @@ def similar_sets(docs: DataFrame, rows: DataFrame, frequent) -> DataFrame:
     member = lambda pairs: pairs.select(F.col("a").alias("sid")).unionAll(pairs.select(F.col("b").alias("sid")))
     sets = cut(sets_of(docs, member(survivors), frequent))
     # first the likeliest partner of each set, then what still joins different components
-    chosen = survivors.groupBy("b").agg(F.max(F.struct("bound", "a")).alias("best")).select(F.col("best.a").alias("a"), "b")
+    either = survivors.unionAll(survivors.select(F.col("b").alias("a"), F.col("a").alias("b"), "bound"))
+    best = either.groupBy("b").agg(F.max(F.struct("bound", "a")).alias("best"))
+    chosen = cut(best.select(F.least("best.a", "b").alias("a"), F.greatest("best.a", "b").alias("b")).distinct())
     links = cut(verified(chosen, sets))
     labels = components(links)
     more = survivors.join(chosen, ["a", "b"], "left_anti").select("a", "b")
