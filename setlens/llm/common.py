@@ -34,11 +34,15 @@ def cut(df: DataFrame) -> DataFrame:
         context.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="checkpoint-"))
     out = df.checkpoint(eager=True)
     del df
-    gc.collect()
-    context._jvm.System.gc()
+    release(spark)
     return out
 
 
+def release(spark: SparkSession) -> None:
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 def crc_remainder(column: str, modulus: int):
     """crc32 of an id's decimal text, modulo; a null id counts as empty text."""
     return F.pmod(F.crc32(F.coalesce(F.col(column).cast("string"), F.lit("")).cast("binary")), F.lit(modulus))

@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import LETTERS, cut, flat, map_arrow, powers, prefix_sums, scramble, table
+from .common import LETTERS, cut, flat, map_arrow, powers, prefix_sums, release, scramble, table
 
 LENGTH = 400
 CELL = 32
@@ -192,19 +192,25 @@ def removed_spans(length: int, low: np.ndarray, high: np.ndarray, n: int) -> np.
     return np.cumsum(change[:n]) > 0
 
 
+def _late(rows: DataFrame, classes: DataFrame, length: int) -> DataFrame:
+    """(key, low, high) of repeated starts in cells that classes leave open."""
+    open_ = cut(classes.groupBy("inner").agg(F.sum("n").alias("total"), F.max(F.col("n") == 1).alias("some")).where("total > 1 AND some").select("inner"))
+    wanted = classes.join(open_, "inner").select("one.*").groupBy("key").agg(F.collect_list(F.struct("low", "high")).alias("wanted"))
+    bodies = rows.where("body IS NOT NULL").select("key", "body").dropDuplicates(["key"])
+    starts = cut(start_ranks(bodies.join(wanted, "key"), length))
+    pairs = cut(starts.groupBy("first", "second").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("first", "second"))
+    return starts.join(pairs, ["first", "second"]).select("key", F.col("p").alias("low"), F.col("p").alias("high"))
+
+
 def repeated_starts(rows: DataFrame, length: int = LENGTH) -> DataFrame:
     """(key, marks array<struct<low,high>>): runs of repeated starts. rows: what with_cells() gives, cut."""
     cells = rows.select("key", F.explode("cells").alias("c")).select("key", "c.*")
     classes = cut(cells.groupBy("outer", "inner").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("key", "low", "high")).alias("one")))
     settled = cut(classes.where("n > 1").select("outer", "inner"))
+    late = cut(_late(rows, classes, length))
+    del classes
     marks = cells.join(settled, ["outer", "inner"]).select("key", "low", "high")
-    open_ = cut(classes.groupBy("inner").agg(F.sum("n").alias("total"), F.max(F.col("n") == 1).alias("some")).where("total > 1 AND some").select("inner"))
-    wanted = classes.join(open_, "inner").select("one.*").groupBy("key").agg(F.collect_list(F.struct("low", "high")).alias("wanted"))
-    bodies = rows.where("body IS NOT NULL").select("key", "body").dropDuplicates(["key"])
-    starts = cut(start_ranks(bodies.join(wanted, "key"), length))
-    pairs = cut(starts.groupBy("first", "second").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("first", "second"))
-    late = starts.join(pairs, ["first", "second"]).select("key", F.col("p").alias("low"), F.col("p").alias("high"))
-    return marks.unionAll(late).groupBy("key").agg(F.collect_list(F.struct("low", "high")).alias("marks"))
+    return cut(marks.unionAll(late).groupBy("key").agg(F.collect_list(F.struct("low", "high")).alias("marks")))
 
 
 def find_repeats(docs: DataFrame, length: int = LENGTH, keep_text: bool = False) -> DataFrame:
@@ -213,6 +219,7 @@ def find_repeats(docs: DataFrame, length: int = LENGTH, keep_text: bool = False)
     anchors = docs.sparkSession.sparkContext.broadcast(bitmap(anchor_counts(docs, length).where("n > 1")))
     rows = cut(with_cells(docs, anchors, length))
     marked = repeated_starts(rows, length)
+    release(docs.sparkSession)
     kind = docs.schema["doc_id"].dataType.simpleString()
 
     def run(batches):
