@@ -75,6 +75,10 @@ def peel(simple: DataFrame, k: int = 4, most: int = 1000) -> tuple[DataFrame, Da
         removed = low if removed is None else removed.unionAll(low)
         left = cut(left.join(low.select(F.col("node").alias("a")), "a", "left_anti").join(low.select(F.col("node").alias("b")), "b", "left_anti").select("a", "b"))
         sizes.append(left.count())
+    if removed is not None:
+        # nodes that lost their last neighbours without being peeled come last, and so are coloured first
+        gone = both_ways(simple, "a", "b").select(F.col("a").alias("node")).distinct().join(removed, "node", "left_anti").join(both_ways(left, "a", "b").select(F.col("a").alias("node")), "node", "left_anti")
+        removed = cut(removed.unionAll(gone.select("node", F.lit(len(sizes)).alias("round"))))
     if removed is None:
         removed = simple.sparkSession.createDataFrame([], "node long, round int")
     return removed, left, sizes

@@ -104,7 +104,7 @@ class PairColourIndex:
         shards = sizing.shards_for(keyed.count()) if shards is None else shards
         edges_a_key = w if layout == "ladder" else 1
 
-        def colour(keys, table: pa.Table) -> pa.Table:
+        def colour(keys, table):
             order = np.lexsort((table.column("b2").to_numpy(), table.column("b1").to_numpy()))
             b1, b2, code = (table.column(c).to_numpy()[order] for c in ("b1", "b2", "code"))
             code = code.astype(np.int64)
@@ -165,7 +165,7 @@ class PairColourIndex:
         if self.layout == "interleaved":
             fold = per_word(w)
             field = "shiftrightunsigned(words[cast({0} div {1} as int)], cast(({0} % {1}) * {2} as int)) & {3}L"
-            differ = "(" + ") ^ (".join(f"({field.format(x, fold, 2 * w, (1 << (2 * w)) - 1 if w < 32 else -1)})" for x in ("_u", "_v")) + ")"
+            differ = "((" + ") ^ (".join(field.format(x, fold, 2 * w, (1 << (2 * w)) - 1 if w < 32 else -1) for x in ("_u", "_v")) + "))"
             bit = [f"if(({differ} & {3 << (2 * j)}L) != 0, {1 << (w - 1 - j)}L, 0L)" for j in range(w)]
         elif self.layout == "ladder":
             # a window of w cells may straddle two words

@@ -94,12 +94,13 @@ def _dense(rho):
     return f"WITH RECURSIVE {U.sql_pair('orders')}, {U.sql_edges(rho)}, simple AS (SELECT DISTINCT least(h1, h2) AS a, greatest(h1, h2) AS b FROM edges)"
 
 
-SPARSE = _dense(1.5)
+#: Few enough edges for small components.
+SPARSE = _dense(3.0)
 
 
-@query("component_sizes_orders", f"{SPARSE}, both_ AS (SELECT a, b FROM simple UNION ALL SELECT b, a FROM simple), label(turn, node, root) AS (SELECT 0, a, least(a, min(b)) FROM both_ GROUP BY a UNION ALL (WITH now AS (SELECT * FROM label), near AS (SELECT x.a AS node, min(n.root) AS root FROM both_ x JOIN now n ON n.node = x.b GROUP BY x.a) SELECT now.turn + 1, now.node, least(now.root, near.root) FROM now JOIN near USING (node) WHERE EXISTS (SELECT 1 FROM now o JOIN near p USING (node) WHERE p.root < o.root))), last AS (SELECT root, count(*) AS size FROM label WHERE turn = (SELECT max(turn) FROM label) GROUP BY root) SELECT size, count(*) AS components FROM last GROUP BY size")
+@query("component_sizes_orders", f"{SPARSE}, both_ AS (SELECT a, b FROM simple UNION ALL SELECT b, a FROM simple), reach(a, b) AS (SELECT DISTINCT a, a FROM both_ UNION SELECT r.a, x.b FROM reach r JOIN both_ x ON r.b = x.a), roots AS (SELECT a, min(b) AS root FROM reach GROUP BY a), parts AS (SELECT root, count(*) AS size FROM roots GROUP BY root) SELECT size, count(*) AS components FROM parts GROUP BY size")
 def component_sizes(spark, sf):
-    return graph.component_sizes(dense_edges(spark, sf, 1.5))
+    return graph.component_sizes(dense_edges(spark, sf, 3.0))
 
 
 @query("peel_rounds_orders", f"{SIMPLE}, {U.sql_peel(4)} SELECT turn AS round, count(*) AS edges_left FROM rounds WHERE turn > 0 GROUP BY turn")
