@@ -45,7 +45,7 @@ def statement(name, sql, tables):
 
 statement("op_filter_project", "SELECT o_orderkey, o_totalprice * 2 AS doubled FROM {orders} WHERE o_orderstatus IN ('F', 'P') AND o_totalprice BETWEEN 1000 AND 90000 AND o_orderpriority LIKE '1%'", ["orders"])
 statement("op_join_left", "SELECT c_custkey, count(o_orderkey) AS orders FROM {customer} LEFT JOIN {orders} ON c_custkey = o_custkey GROUP BY c_custkey", ["customer", "orders"])
-statement("op_join_full", "SELECT coalesce(a.o_custkey, b.o_custkey) AS custkey, a.n AS finished, b.n AS open_orders FROM (SELECT o_custkey, count(*) AS n FROM {orders} WHERE o_orderstatus = 'F' GROUP BY o_custkey) a FULL OUTER JOIN (SELECT o_custkey, count(*) AS n FROM {orders} WHERE o_orderstatus = 'O' GROUP BY o_custkey) b ON a.o_custkey = b.o_custkey", ["orders"])
+statement("op_join_full", "SELECT coalesce(a.o_custkey, b.o_custkey) AS custkey, coalesce(a.n, 0) AS finished, coalesce(b.n, 0) AS open_orders FROM (SELECT o_custkey, count(*) AS n FROM {orders} WHERE o_orderstatus = 'F' GROUP BY o_custkey) a FULL OUTER JOIN (SELECT o_custkey, count(*) AS n FROM {orders} WHERE o_orderstatus = 'O' GROUP BY o_custkey) b ON a.o_custkey = b.o_custkey", ["orders"])
 statement("op_join_semi", "SELECT c_custkey FROM {customer} WHERE EXISTS (SELECT 1 FROM {orders} WHERE o_custkey = c_custkey AND o_orderstatus = 'P')", ["customer", "orders"])
 statement("op_join_anti", "SELECT c_custkey FROM {customer} WHERE NOT EXISTS (SELECT 1 FROM {orders} WHERE o_custkey = c_custkey AND o_orderstatus = 'P')", ["customer", "orders"])
 statement("op_join_theta", "SELECT r_name, n_name FROM {region} JOIN {nation} ON n_nationkey > r_regionkey * 5 AND n_regionkey <> r_regionkey", ["region", "nation"])
@@ -79,12 +79,12 @@ query("op_sample_portable", f"SELECT o_orderkey FROM orders WHERE {sql_bucket('C
 query("op_sample_stratified", f"SELECT o_orderkey, o_orderstatus FROM orders WHERE {sql_bucket('CAST(o_orderkey AS VARCHAR)', 'strata', 100)} < CASE o_orderstatus WHEN 'F' THEN 20 WHEN 'O' THEN 5 ELSE 50 END")(lambda spark, sf: table(spark, sf, "orders").where(bucket(F.col("o_orderkey").cast("string"), "strata", 100) < F.when(F.col("o_orderstatus") == "F", 20).when(F.col("o_orderstatus") == "O", 5).otherwise(50)).select("o_orderkey", "o_orderstatus"))
 
 
-@query("op_asof_join", "SELECT e.event_id, p.event_id AS purchase_id FROM (SELECT * FROM events WHERE event_type = 'error') e ASOF LEFT JOIN (SELECT user_id, ts, max(event_id) AS event_id FROM events WHERE event_type = 'purchase' GROUP BY user_id, ts) p ON e.user_id = p.user_id AND e.ts >= p.ts")
+@query("op_asof_join", "SELECT e.event_id, coalesce(p.event_id, -1) AS purchase_id FROM (SELECT * FROM events WHERE event_type = 'error') e ASOF LEFT JOIN (SELECT user_id, ts, max(event_id) AS event_id FROM events WHERE event_type = 'purchase' GROUP BY user_id, ts) p ON e.user_id = p.user_id AND e.ts >= p.ts")
 def asof(spark, sf):
     """Each error with the user's last purchase at or before it: one window over both sides in place of a join."""
     events = table(spark, sf, "events").where(F.col("event_type").isin("error", "purchase"))
     last = F.last(F.when(F.col("event_type") == "purchase", F.col("event_id")), ignorenulls=True).over(W.partitionBy("user_id").orderBy("ts", F.col("event_type").desc(), "event_id").rowsBetween(W.unboundedPreceding, 0))
-    return events.withColumn("purchase_id", last).where("event_type = 'error'").select("event_id", "purchase_id")
+    return events.withColumn("purchase_id", last).where("event_type = 'error'").select("event_id", F.coalesce("purchase_id", F.lit(-1)).alias("purchase_id"))
 
 
 for _format in ("csv", "json", "orc"):
