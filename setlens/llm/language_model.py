@@ -34,13 +34,14 @@ HIDDEN = 32
 WINDOW = 32
 EVERY = 4
 ROUNDS = 2
-BATCH = 128
+BATCH = 256
 RATE = 0.15
 CLIP = 1.0
 CHUNK = 1 << 16
 SPREAD = 16
-#: Bytes of text that are scored together.
-TOGETHER = 6 << 20
+#: Bytes of text that are scored together, and tokens whose states are held before they are scored.
+TOGETHER = 4 << 20
+HELD = 1 << 15
 END = np.uint64(0x5851F42D4C957F2D)
 ADD = 0.1
 
@@ -174,7 +175,7 @@ def learn(flat: np.ndarray, power: np.ndarray, classes: int, inputs: np.ndarray,
     first = np.flatnonzero(np.diff(tok[order], prepend=-1))
     grad["x"][tok[order][first]] += np.add.reduceat(da[order], first, axis=0)
     n = max(1, int(there.sum()))
-    grad_flat *= np.float32(BATCH * WINDOW / n / 64)
+    grad_flat *= np.float32(64 / n)
     norm = float(np.sqrt((grad_flat * grad_flat).sum()))
     if norm > CLIP * 64:
         grad_flat *= np.float32(CLIP * 64 / norm)
@@ -205,14 +206,18 @@ def score_texts(p: dict, ids: np.ndarray, offsets: np.ndarray) -> np.ndarray:
     sizes, begins = n[order], offsets[:-1][order]
     out = np.zeros(len(n))
     h, before = np.zeros((len(n), HIDDEN), np.float32), np.zeros(len(n), np.int32)
-    for t in range(0, int(sizes[0]) if len(sizes) else 0, WINDOW):
+    t = 0
+    while len(sizes) and t < sizes[0]:
         active = int(np.searchsorted(-sizes, -t, "left"))
-        grid = t + np.arange(WINDOW)
+        # the fewer texts are left, the longer the window: what is held stays about the same
+        window = max(8, min(1024, HELD // active))
+        grid = t + np.arange(window)
+        t += window
         there = grid[None, :] < sizes[:active, None]
         tokens = np.where(there, ids[np.minimum(begins[:active, None] + grid, len(ids) - 1)], 0)
         h, last = h[:active], before[:active]
-        states = np.empty((active, WINDOW, HIDDEN), np.float32)
-        for k in range(WINDOW):
+        states = np.empty((active, window, HIDDEN), np.float32)
+        for k in range(window):
             h = states[:, k] = step(p, last, h)
             last = tokens[:, k]
         before = last

@@ -211,7 +211,7 @@ def test_gradient_agrees_with_differences():
         up[i] += 1e-2
         down[i] -= 1e-2
         slope = (loss(up) - loss(down)) / 2e-2
-        scale = language_model.BATCH * language_model.WINDOW / 15 / 64
+        scale = 64 / 15
         assert abs(abs(slope) * scale - gradient[i]) < 0.05 * gradient[i] + 1e-2
 
 
