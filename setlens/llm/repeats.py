@@ -103,6 +103,19 @@ def bitmap(ranks: DataFrame) -> tuple[int, np.ndarray]:
     return bits, out
 
 
+def among(rows: DataFrame, keys: DataFrame) -> DataFrame:
+    """The rows whose key's place in a bitmap of keys is set: all with such a key and few others.
+
+    The bitmap is dealt over rows (part, words) that a broadcast join brings to each row, so the test stays in the JVM; its size is
+    bounded by MOST_BITS."""
+    bits, words = bitmap(keys.select(F.col("key").alias("rank")))
+    per = len(words) >> 8
+    parts = rows.sparkSession.createDataFrame(pa.table({"part": pa.array(np.arange(256)), "words": pa.array(words.reshape(256, per).astype(np.int64).tolist(), pa.list_(pa.int64()))}))
+    at = F.shiftrightunsigned("key", 64 - bits)
+    joined = rows.withColumn("_at", at).join(F.broadcast(parts), F.expr(f"_at div {32 * per}") == F.col("part"))
+    return joined.where(F.expr(f"(shiftright(words[cast((_at div 32) % {per} as int)], cast(_at % 32 as int)) & 1L) = 1")).select(*rows.columns)
+
+
 def with_cells(docs: DataFrame, anchors, length: int = LENGTH) -> DataFrame:
     """(doc_id, key, n_bytes, sha, body, cells): body and cells of documents with repeated anchors. anchors: broadcast of bitmap()."""
     kind = docs.schema["doc_id"].dataType.simpleString()
@@ -196,7 +209,8 @@ def _late(rows: DataFrame, classes: DataFrame, length: int) -> DataFrame:
     """(key, low, high) of repeated starts in cells that classes leave open."""
     open_ = cut(classes.groupBy("inner").agg(F.sum("n").alias("total"), F.max(F.col("n") == 1).alias("some")).where("total > 1 AND some").select("inner"))
     wanted = classes.join(open_, "inner").select("one.*").groupBy("key").agg(F.collect_list(F.struct("low", "high")).alias("wanted"))
-    bodies = rows.where("body IS NOT NULL").select("key", "body").dropDuplicates(["key"])
+    wanted = cut(wanted)
+    bodies = among(rows.where("body IS NOT NULL").select("key", "body"), wanted).dropDuplicates(["key"])
     starts = cut(start_ranks(bodies.join(wanted, "key"), length))
     pairs = cut(starts.groupBy("first", "second").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("first", "second"))
     return starts.join(pairs, ["first", "second"]).select("key", F.col("p").alias("low"), F.col("p").alias("high"))
@@ -214,7 +228,7 @@ def repeated_starts(rows: DataFrame, length: int = LENGTH) -> DataFrame:
 
 
 def find_repeats(docs: DataFrame, length: int = LENGTH, keep_text: bool = False) -> DataFrame:
-    """(doc_id, n_bytes, n_removed, n_spans, kept_sha256[, kept binary]) of each document."""
+    """(doc_id, n_bytes, n_removed, n_spans, kept_sha256[, kept binary]) of each document; kept is null where no anchor repeats, all of the text being kept."""
     docs = docs.select("doc_id", "text")
     anchors = docs.sparkSession.sparkContext.broadcast(bitmap(anchor_counts(docs, length).where("n > 1")))
     rows = cut(with_cells(docs, anchors, length))
@@ -227,9 +241,6 @@ def find_repeats(docs: DataFrame, length: int = LENGTH, keep_text: bool = False)
             out = []
             for i in range(batch.num_rows):
                 marks = batch.column(4)[i].values
-                if marks is None:
-                    out.append((0, 0, batch.column(2)[i].as_py(), None))
-                    continue
                 body = np.frombuffer(batch.column(3)[i].as_buffer(), np.uint8)
                 gone = removed_spans(length, marks.field(0).to_numpy(), marks.field(1).to_numpy(), len(body))
                 kept = body[~gone].tobytes()
@@ -240,8 +251,9 @@ def find_repeats(docs: DataFrame, length: int = LENGTH, keep_text: bool = False)
             yield pa.RecordBatch.from_arrays(arrays + [pa.array(columns[3], pa.binary())] * keep_text, names=names + ["kept"] * keep_text)
 
     schema = f"doc_id {kind}, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept binary" * keep_text
-    quiet = rows.where("body IS NULL").select("doc_id", "n_bytes", F.lit(0).cast("long").alias("n_removed"), F.lit(0).cast("long").alias("n_spans"), F.col("sha").alias("kept_sha256"), *([F.lit(None).cast("binary").alias("kept")] * keep_text))
-    loud = rows.where("body IS NOT NULL").join(marked, "key", "left").select("doc_id", "n_bytes", "sha", "body", "marks").mapInArrow(run, schema)
+    loud = among(rows.where("body IS NOT NULL"), marked).join(marked, "key").select("doc_id", "n_bytes", "sha", "body", "marks").mapInArrow(run, schema)
+    marked_keys = marked.select("key")
+    quiet = rows.select("doc_id", "n_bytes", "sha", "key", *(["body"] if keep_text else [])).join(marked_keys, "key", "left_anti").select("doc_id", "n_bytes", F.lit(0).cast("long").alias("n_removed"), F.lit(0).cast("long").alias("n_spans"), F.col("sha").alias("kept_sha256"), *([F.col("body").alias("kept")] * keep_text))
     return quiet.unionByName(loud)
 
 
