@@ -113,7 +113,7 @@ def _rounds(spark, edges):
     return spark.createDataFrame([(k + 1, n) for k, n in enumerate(sizes) if n], "round int, edges_left long")
 
 
-for _k, _rho in ((4, 0.36), (3, 0.45), (4, 0.45)):
+for _k, _rho in ((4, 0.3), (3, 0.45), (4, 0.45)):
     query(f"k_core_{_k}_at_{int(_rho * 100)}", f"{_dense(_rho)}, {U.sql_peel(_k)} SELECT a, b FROM rounds WHERE turn = (SELECT max(turn) FROM rounds) AND (SELECT count(*) FROM rounds r WHERE r.turn = rounds.turn) > 0 AND NOT EXISTS (WITH m AS (SELECT * FROM rounds WHERE turn = (SELECT max(turn) FROM rounds)), e AS (SELECT a AS x FROM m UNION ALL SELECT b FROM m) SELECT 1 FROM e GROUP BY x HAVING count(*) < {_k})")(lambda spark, sf, k=_k, rho=_rho: graph.k_core(dense_edges(spark, sf, rho), k))
 
 
