@@ -32,12 +32,18 @@ def cut(df: DataFrame) -> DataFrame:
     context = spark.sparkContext
     if context.getCheckpointDir() is None:
         context.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="checkpoint-"))
-    out = df.checkpoint(eager=True)
+    out = renewed(df.checkpoint(eager=True))
     del df
     release(spark)
     return out
 
 
+def renewed(df: DataFrame) -> DataFrame:
+    """A checkpointed frame without the size that the planner inherits: a join's is the product of its sides', which loops square round by round until planning itself takes minutes."""
+    session = df.sparkSession
+    return DataFrame(session._jsparkSession.internalCreateDataFrame(df._jdf.queryExecution().toRdd(), df._jdf.schema(), False), session)
+
+
 def release(spark: SparkSession) -> None:
     gc.collect()
     spark.sparkContext._jvm.System.gc()
