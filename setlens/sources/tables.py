@@ -19,7 +19,13 @@ def cut(df: DataFrame) -> DataFrame:
     context = df.sparkSession.sparkContext
     if context.getCheckpointDir() is None:
         context.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="checkpoint-"))
-    return df.checkpoint(eager=True)
+    return renewed(df.checkpoint(eager=True))
+
+
+def renewed(df: DataFrame) -> DataFrame:
+    """A checkpointed frame without the size that the planner inherits: a join's is the product of its sides', which loops square round by round until planning itself takes minutes."""
+    session = df.sparkSession
+    return DataFrame(session._jsparkSession.internalCreateDataFrame(df._jdf.queryExecution().toRdd(), df._jdf.schema(), False), session)
 
 
 def synthetic_keys(spark: SparkSession, keys: int, sets: int = 2, share: float | None = None, salt: str = "synthetic") -> DataFrame:
