@@ -36,7 +36,7 @@ SAMPLE = 10_000
 FREQUENT_IN = 4
 FREQUENT = 200_000
 SMALL_TILE = 8
-#: A tile of more rows is worked off in parts of this size.
+#: A tile of more sets is worked off in parts of about this size; the second round compares every part with every other.
 PART = 1 << 16
 #: Address bits of the bitmap of candidate set ids.
 FILTER_BITS = 24
@@ -134,13 +134,15 @@ def described(docs: DataFrame, frequent) -> DataFrame:
     return map_arrow(docs.select("doc_id", "text"), make, f"doc_id {kind}, n long, sid long, prefix array<long>, sig binary")
 
 
-def tile_pairs(h: np.ndarray, n: np.ndarray, sid: np.ndarray):
-    """Of rows sorted by (h, n, sid): candidate pairs (a, b, na, nb), and a flag for rows of large tiles."""
+def tile_pairs(h: np.ndarray, n: np.ndarray, sid: np.ndarray, more: bool = False):
+    """Of distinct rows sorted by (h, n, sid): candidate pairs (a, b), and a flag for rows of large tiles; with more, the first tile is part of a large one."""
     new = np.ones(len(h), bool)
     new[1:] = h[1:] != h[:-1]
     start = np.maximum.accumulate(np.where(new, np.arange(len(h)), 0))
     size = np.diff(np.append(np.flatnonzero(new), len(h)))[np.cumsum(new) - 1] if len(h) else np.zeros(0, int)
     large = size > SMALL_TILE
+    if more:
+        large |= h == h[0]
     left, right = [], []
     for k in range(1, min(SMALL_TILE, len(h))):
         at = np.flatnonzero((h[k:] == h[:-k]) & ~large[k:])
@@ -168,23 +170,30 @@ def tile_pairs(h: np.ndarray, n: np.ndarray, sid: np.ndarray):
     return a[fit], b[fit], large
 
 
-def grouped(batches, names, work):
-    """Calls work(columns) with whole groups of the first column, rows being sorted by it; a group of more than PART rows comes in parts that share their first row."""
-    held = None
+def grouped(batches, keys: int, work, most: int | None = None):
+    """Calls work(columns, more) with whole groups of the first `keys` columns, rows being sorted and repeats of a row dropped. A group of
+    more than `most` rows comes in parts that begin with its first row; more says that the first group began in an earlier call."""
+    held, final, more = None, None, False
     for batch in batches:
-        now = [batch.column(i).to_numpy(zero_copy_only=False) for i in range(len(names))]
-        held = now if held is None else [np.concatenate(x) for x in zip(held, now, strict=True)]
-        if not len(held[0]):
+        now = [c.to_numpy(zero_copy_only=False) for c in batch.columns]
+        if not len(now[0]):
             continue
-        last = int(np.searchsorted(held[0], held[0][-1]))
-        if last:
-            yield from work([c[:last] for c in held])
-            held = [c[last:] for c in held]
-        if len(held[0]) > PART:
-            yield from work(held)
-            held = [c[:1] for c in held]
+        before = [c[:1] for c in now] if final is None else final
+        fresh = np.any([np.diff(c, prepend=x) != 0 for c, x in zip(now, before, strict=True)], axis=0)
+        fresh[0] |= final is None
+        final = [c[-1:] for c in now]
+        now = [c[fresh] for c in now]
+        held = now if held is None else [np.concatenate(x) for x in zip(held, now, strict=True)]
+        edges = np.flatnonzero(np.any([c[1:] != c[:-1] for c in held[:keys]], axis=0))
+        if len(edges):
+            last = int(edges[-1]) + 1
+            yield from work([c[:last] for c in held], more)
+            held, more = [c[last:] for c in held], False
+        if most is not None and len(held[0]) > most:
+            yield from work(held, more)
+            held, more = [c[:1] for c in held], True
     if held is not None and len(held[0]):
-        yield from work(held)
+        yield from work(held, more)
 
 
 def _ordered(a, b):
@@ -195,14 +204,13 @@ def candidate_pass(rows: DataFrame) -> DataFrame:
     """rows (h, n, sid) -> (h, a, b, n): pairs with h null, and members (h, a = sid, n) of large tiles."""
 
     def run(batches):
-        def work(columns):
+        def work(columns, more):
             h, n, sid = columns
-            fresh = np.ones(len(h), bool)
-            fresh[1:] = (h[1:] != h[:-1]) | (sid[1:] != sid[:-1])
-            h, n, sid = h[fresh], n[fresh], sid[fresh]
-            a, b, large = tile_pairs(h, n, sid)
+            a, b, large = tile_pairs(h, n, sid, more)
             low, high = _ordered(sid[a], sid[b])
             pairs = np.unique(np.stack([low, high], 1), axis=0) if len(low) else np.zeros((0, 2), np.int64)
+            if more:
+                large[0] = False  # a member since the first part
             at = np.flatnonzero(large)
             none = len(pairs)
             yield pa.RecordBatch.from_arrays(
@@ -215,32 +223,38 @@ def candidate_pass(rows: DataFrame) -> DataFrame:
                 names=["h", "a", "b", "n"],
             )
 
-        yield from grouped(batches, ["h", "n", "sid"], work)
+        yield from grouped(batches, 1, work, PART)
 
     return rows.repartition("h").sortWithinPartitions("h", "n", "sid").mapInArrow(run, "h long, a long, b long, n long")
 
 
 def cross_pass(rows: DataFrame) -> DataFrame:
-    """rows (h, n, sid, label) of large tiles -> (a, b): pairs of sets in different components whose sizes allow a link."""
+    """rows (h, n, sid, label) of large tiles -> (a, b): pairs of sets in different components whose sizes allow a link.
+
+    The sets of a tile of more than PART are dealt to parts by hash, and each two parts (and each part by itself) make a block of their own."""
 
     def run(batches):
-        def work(columns):
-            h, n, sid, label = columns
-            edges = np.append(np.flatnonzero(np.concatenate([[True], h[1:] != h[:-1]])), len(h))
+        def work(columns, _):
+            h, x, y, n, sid, part, label = columns
+            edges = np.append(np.flatnonzero(np.concatenate([[True], (h[1:] != h[:-1]) | (x[1:] != x[:-1]) | (y[1:] != y[:-1])])), len(h))
             for s, e in zip(edges[:-1].tolist(), edges[1:].tolist(), strict=True):
                 if (label[s:e] == label[s]).all():
                     continue
                 for i in range(s, e - 1):
                     stop = s + int(np.searchsorted(n[s:e], n[i] * 4 // 3, "right"))
                     other = np.arange(i + 1, stop)
-                    other = other[label[other] != label[i]]
+                    other = other[(label[other] != label[i]) & ((part[other] != part[i]) | (x[s] == y[s]))]
                     if len(other):
                         low, high = _ordered(np.full(len(other), sid[i]), sid[other])
                         yield pa.RecordBatch.from_arrays([pa.array(low), pa.array(high)], names=["a", "b"])
 
-        yield from grouped(batches, ["h", "n", "sid", "label"], work)
+        yield from grouped(batches, 3, work)
 
-    return rows.repartition("h").sortWithinPartitions("h", "n", "sid").mapInArrow(run, "a long, b long").distinct()
+    most = rows.groupBy("h").agg(F.count(F.lit(1)).alias("m")).where(F.col("m") > PART).select("h", F.ceil(F.col("m") / PART).cast("long").alias("parts"))
+    dealt = rows.join(F.broadcast(most), "h", "left").withColumn("part", F.coalesce(F.pmod(F.xxhash64("sid", F.lit(6)), "parts"), F.lit(0).cast("long")))
+    dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.coalesce("parts", F.lit(1).cast("long")) - 1)))
+    dealt = dealt.select("h", F.least("part", "other").alias("x"), F.greatest("part", "other").alias("y"), "n", "sid", "part", "label")
+    return dealt.repartition("h", "x", "y").sortWithinPartitions("h", "x", "y", "n", "sid").mapInArrow(run, "a long, b long").distinct()
 
 
 def allowed(pairs: DataFrame, sigs: DataFrame) -> DataFrame:
@@ -345,7 +359,7 @@ def similar_sets(docs: DataFrame, rows: DataFrame, frequent) -> DataFrame:
     links = cut(links.unionAll(verified(labelled(more, labels), sets)))
     labels = components(links)
     named = tiles.where("h is not null").select("h", "n", F.col("a").alias("sid")).join(labels.select(F.col("node").alias("sid"), "label"), "sid", "left").select("h", "n", "sid", F.coalesce("label", "sid").alias("label"))
-    across = cut(allowed(cross_pass(named).join(survivors, ["a", "b"], "left_anti"), sigs))
+    across = cut(allowed(cross_pass(cut(named)).join(survivors, ["a", "b"], "left_anti"), sigs))
     if across.limit(1).count():
         links = links.unionAll(verified(across, sets_of(docs, member(across), frequent)))
         labels = components(links)

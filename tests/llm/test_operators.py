@@ -308,3 +308,16 @@ def test_jaccard(spark, rows, monkeypatch):
     firsts = {c for i, n, c in expected if n and i is not None}
     assert {r["doc_id"] for r in kept.collect() if (r["text"] or "").split()} == firsts | {None}
     assert jaccard.near_duplicates(docs.limit(0)).count() == 0
+
+
+def test_jaccard_tiles_in_parts(spark):
+    # more sets than a part holds, repeats among them, and few in the last part
+    total = jaccard.PART // 10_000 * 10_000 + 10_005
+    frame = spark.range(total).selectExpr("5L AS h", "100L AS n", "id AS sid")
+    found = jaccard.candidate_pass(frame.unionAll(frame.where(f"sid < {total - 5}"))).where("h is not null")
+    assert (found.count(), found.select("a").distinct().count()) == (total, total)
+    # one set that is unlinked to those of its size, which lie in several parts
+    alone, first = total - 500, total - 1000
+    rows = spark.range(total + 10_000).selectExpr("5L AS h", f"CASE WHEN id < {first} THEN cast(exp(id * 0.0005) AS long) ELSE 2000000000000000000L END AS n", "id AS sid", f"cast(id = {alone} AS long) AS label")
+    got = jaccard.cross_pass(rows).collect()
+    assert sorted(tuple(r) for r in got) == [(min(k, alone), max(k, alone)) for k in range(first, total + 10_000) if k != alone]
