@@ -1,8 +1,9 @@
 """Secret scans: fixed patterns, and novelty measured by zstandard primed with dictionaries.
 
 Base findings, leftmost and non-overlapping per kind: `assign` (name, separator, value of 6 or more characters), `access`
-(access key ids of 20 or more), `hex` (24 or more hex digits). Beyond them a long run of key characters that mixes
-letters and digits and stands within CONTEXT code points behind a sensitive word is a candidate; its marginal cost is what it adds to the
+(access key ids of 20 or more), `hex` (24 or more hex digits). Beyond them a run of 16 or more key characters that mixes
+letters and digits and stands within CONTEXT code points behind a sensitive word is a candidate, and so is each such segment of a
+dotted token that stands there; a candidate's marginal cost is what it adds to the
 compressed size of its surroundings, with a dictionary of identifiers and common prose and the code around it as
 prefix. Text that the dictionary or the surroundings predict costs little; keys and tokens cost nearly their entropy. A candidate
 that costs NOVEL_BITS a character or more is reported as kind `novel`.
@@ -30,7 +31,9 @@ HEX = re.compile(r"[0-9a-f]{24,}")
 LEAST = {"assign": 6, "access": 20, "hex": 24}
 KINDS = ("assign", "access", "hex", "novel")
 
-CANDIDATE = re.compile(r"(?<![A-Za-z0-9+/_=.-])[A-Za-z0-9+/_=-]{16,512}(?![A-Za-z0-9+/_=-])")
+#: Key characters joined by dots, and the segments within, of any length.
+DOTTED = re.compile(r"(?<![A-Za-z0-9+/_=.-])[A-Za-z0-9+/_=.-]{16,}")
+CANDIDATE = re.compile(r"[A-Za-z0-9+/_=-]{16,}")
 #: Fixed words of a sensitive context.
 SENSITIVE = re.compile(r"key|secret|token|passw|credential|private|auth|bearer|login|access", re.I | re.A)
 CONTEXT = 48
@@ -66,13 +69,14 @@ def novel_spans(text: str, base: list[tuple[int, int, str]], compressor: zstanda
     if not SENSITIVE.search(text):
         return []
     found, taken = [], sorted(base)
-    for m in CANDIDATE.finditer(text):
-        run = m[0]
-        if run.isalpha() or run.isdigit() or not any(c.isdigit() for c in run) or any(a < m.end() and m.start() < b for a, b, _ in taken):
-            continue
-        near = text[max(0, m.start() - CONTEXT) : m.start()]
-        if SENSITIVE.search(near) and novelty(text[max(0, m.start() - 4 * CONTEXT) : m.start()].encode("utf-8", "replace"), run.encode(), compressor) >= NOVEL_BITS:
-            found.append((m.start(), m.end(), "novel"))
+    for whole in DOTTED.finditer(text):
+        for m in CANDIDATE.finditer(text, whole.start(), whole.end()):
+            run = m[0]
+            if run.isalpha() or run.isdigit() or not any(c.isdigit() for c in run) or any(a < m.end() and m.start() < b for a, b, _ in taken):
+                continue
+            near = any(SENSITIVE.search(text, max(0, at - CONTEXT), at) for at in {whole.start(), m.start()})
+            if near and novelty(text[max(0, m.start() - 4 * CONTEXT) : m.start()].encode("utf-8", "replace"), run.encode(), compressor) >= NOVEL_BITS:
+                found.append((m.start(), m.end(), "novel"))
     return found
 
 

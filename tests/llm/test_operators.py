@@ -321,3 +321,11 @@ def test_jaccard_tiles_in_parts(spark):
     rows = spark.range(total + 10_000).selectExpr("5L AS h", f"CASE WHEN id < {first} THEN cast(exp(id * 0.0005) AS long) ELSE 2000000000000000000L END AS n", "id AS sid", f"cast(id = {alone} AS long) AS label")
     got = jaccard.cross_pass(rows).collect()
     assert sorted(tuple(r) for r in got) == [(min(k, alone), max(k, alone)) for k in range(first, total + 10_000) if k != alone]
+
+
+def test_secrets_long_and_dotted():
+    letters = np.array(list("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789_-"))
+    key, head, body, sign = ("".join(np.random.default_rng(n).choice(letters, n)) for n in (1600, 36, 180, 43))
+    for text, parts in ((f"the private key is {key} here", [key]), (f"send the bearer {head}.{body}.{sign}. Then", [head, body, sign])):
+        spans = secret_scan.novel_spans(text, [], secret_scan.make_compressor())
+        assert [text[a:b] for a, b, _ in spans] == parts
