@@ -7,7 +7,8 @@ sample deals all vectors into cells, hot cells into blocks; within a block a sec
 its leaves in order of projected distance and verifies their vectors with exact inner products; it stops when the next
 leaf's squared projected distance exceeds the `confidence` quantile of chi-square times the squared distance of the k-th
 neighbour so far: a vector that is nearer would then lie that far only with probability 1 - confidence. The home
-cells are searched first, so the other cells get only queries, with their bound, that fail the test there.
+cells are searched first, so the other cells get only queries, with their bound, that fail the test there; a cell is
+tested by the box of all its vectors, not of its sample.
 
 Defined results: vectors that are null, zero, empty or hold null or non-finite components take no part as query or
 candidate, nor do rows with null vec_id; vectors meet those of their own length only; a row's own vec_id is no candidate, so repeated rows
@@ -181,6 +182,30 @@ def _assign(rows: DataFrame, cells: dict[int, tuple], norms: dict[int, float], q
     return rows.select("vec_id", "v", "width").mapInArrow(run, "vec_id long, v array<double>, width int, cell int")
 
 
+def real_boxes(placed: DataFrame, cells: dict[int, tuple], norms: dict[int, float]) -> dict[int, tuple]:
+    """The boxes of all rows placed in each cell, whatever the sample's were; a cell without rows is infinitely far."""
+    sent = placed.sparkSession.sparkContext.broadcast(norms)
+    names = [f"{side}{d}" for side in ("low", "high") for d in range(DIMENSIONS)]
+
+    def run(batches):
+        for batch in batches:
+            width, cell = np.asarray(batch.column(1)), np.asarray(batch.column(2))
+            for size in np.unique(width):
+                at = np.flatnonzero(width == size)
+                at = at[np.argsort(cell[at], kind="stable")]
+                points = project(matrix(batch.column(0).take(pa.array(at)), int(size)), sent.value[int(size)], False)
+                first = np.flatnonzero(np.diff(cell[at], prepend=-1))
+                sides = np.concatenate([np.minimum.reduceat(points, first), np.maximum.reduceat(points, first)], axis=1)
+                yield pa.RecordBatch.from_arrays([pa.array(width[at][first]), pa.array(cell[at][first]), *map(pa.array, np.ascontiguousarray(sides.T))], names=["width", "cell", *names])
+
+    found = placed.select("v", "width", "cell").mapInArrow(run, "width int, cell int, " + ", ".join(f"{x} double" for x in names))
+    out = {w: (np.full_like(low, np.inf), np.full_like(high, -np.inf)) for w, (low, high) in cells.items()}
+    for r in found.groupBy("width", "cell").agg(*((F.min if x.startswith("low") else F.max)(x).alias(x) for x in names)).collect():
+        low, high = out[r["width"]]
+        low[r["cell"]], high[r["cell"]] = r[2 : 2 + DIMENSIONS], r[2 + DIMENSIONS :]
+    return out
+
+
 def nearest(vectors: DataFrame, k: int = NEIGHBOURS, every: int = EVERY, confidence: float = CONFIDENCE, sample: int = SAMPLE) -> DataFrame:
     """(query_id, rank, vec_id, score): for each row whose vec_id is divisible by `every`, the k nearest found among all other rows."""
     spark, rows = vectors.sparkSession, usable(vectors)
@@ -202,7 +227,6 @@ def nearest(vectors: DataFrame, k: int = NEIGHBOURS, every: int = EVERY, confide
     parts = spark.createDataFrame([(w, c, max(1, -(-n // BLOCK))) for (w, c), n in counts.items()], "width int, cell int, parts int")
     asked = cut(_assign(rows.where(F.col("vec_id") % every == 0), cells, norms, True, stop, k).withColumnRenamed("vec_id", "query_id").withColumnRenamed("cell", "home"))
     blocks = max(1, -(-asked.count() // QUERY_BLOCK))
-    # projected boxes of what the blocks really hold
     candidates = placed.join(F.broadcast(parts), ["width", "cell"]).withColumn("part", F.pmod(F.xxhash64("vec_id", F.lit(SEED)), F.col("parts")).cast("int"))
     candidates = candidates.withColumn("query_block", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))).select("width", "cell", "part", "query_block", "vec_id", "v")
     asked = asked.withColumn("query_block", F.pmod(F.xxhash64("query_id", F.lit(SEED + 1)), F.lit(blocks)).cast("int"))
@@ -226,7 +250,7 @@ def nearest(vectors: DataFrame, k: int = NEIGHBOURS, every: int = EVERY, confide
     first = cut(visit(asked.withColumn("cell", F.col("home")).withColumn("floor", F.lit(float("-inf")))))
     kth = best(first, k).where(F.col("rank") == k).select("query_id", F.col("score").alias("floor"))
     bounded = asked.join(kth, "query_id", "left").withColumn("floor", F.coalesce("floor", F.lit(float("-inf"))))
-    boxes = spark.sparkContext.broadcast(cells)
+    boxes = spark.sparkContext.broadcast(real_boxes(placed, cells, norms))
 
     def others(batches):
         for batch in batches:
@@ -237,7 +261,6 @@ def nearest(vectors: DataFrame, k: int = NEIGHBOURS, every: int = EVERY, confide
                 v = matrix(batch.column(1).take(pa.array(at)), int(size))
                 near = box_distances(project(v, sent.value[int(size)], True), *boxes.value[int(size)])
                 limit = stop * np.maximum((v * v).sum(1) + sent.value[int(size)] ** 2 - 2 * floors[at], 0)
-                # a box was drawn from the sample, so cells of a query's home distance are tested by their sample's extent
                 row, cell = np.nonzero((near <= limit[:, None]) & (np.arange(near.shape[1])[None, :] != homes[at][:, None]))
                 out.append((at[row], cell))
             row, cell = (np.concatenate(x) for x in zip(*out, strict=True)) if out else (np.zeros(0, int), np.zeros(0, int))

@@ -7,6 +7,7 @@ import re
 import zlib
 
 import numpy as np
+import pyarrow as pa
 import pytest
 
 from setlens.llm import decontaminate, jaccard, language_model, licenses, mixing, neighbours, repeats, secret_scan, token_counts, toxicity
@@ -329,3 +330,20 @@ def test_secrets_long_and_dotted():
     for text, parts in ((f"the private key is {key} here", [key]), (f"send the bearer {head}.{body}.{sign}. Then", [head, body, sign])):
         spans = secret_scan.novel_spans(text, [], secret_scan.make_compressor())
         assert [text[a:b] for a, b, _ in spans] == parts
+
+
+def test_neighbours_of_clusters_in_many_cells(spark):
+    # as few sampled vectors a cell as with millions of rows
+    rng = np.random.default_rng(8)
+    m = rng.standard_normal((1_500, 16))[rng.integers(0, 1_500, 40_000)] + 0.05 * rng.standard_normal((40_000, 16))
+    m /= np.linalg.norm(m, axis=1, keepdims=True)
+    frame = spark.createDataFrame(pa.table({"vec_id": np.arange(len(m)), "embedding": pa.array(list(m))}))
+    got = collections.defaultdict(set)
+    for r in neighbours.nearest(frame, every=400, sample=160).collect():
+        got[r["query_id"]].add(r["vec_id"])
+    hits = 0
+    for q in range(0, len(m), 400):
+        s = m @ m[q]
+        s[q] = -np.inf
+        hits += len({*np.argsort(-s)[:20].tolist()} & got[q])
+    assert hits / 2_000 >= 0.999  # 0.991 with the boxes of the sample
