@@ -7,13 +7,17 @@ n - ceil(t n) + 1 elements, so prefix elements are the tiles in which documents
 one from the start, and within a tile
 
 - sets whose sizes rule a link out are passed over;
-- in a tile of few sets all pairs are candidates, in a large one each set meets the first of its size band and one more;
+- in a tile of few sets all pairs are candidates, in a large one each set meets the first of its size band and the next ones in an order that
+  all tiles share, so that a family of near copies meets about as often in a hundred tiles as in one;
 - a candidate survives if hashed bitmaps allow the overlap: |A xor B| is at least the bits in which the bitmaps' parities
   differ, which bounds the overlap from above;
 - survivors are decided by exact intersection of the sorted arrays.
 
-The verified links give components; a second round over the large tiles then takes all pairs whose sets are still in
-different components, so no link between components is lost, and a family of near copies needs about one link a member.
+The verified links give components. Large tiles whose sets are still in different components are then finished where they are (`across`): the
+bitmaps come to the tile and leave the sets that some set of another component may link with, the sorted arrays of these come to the tile, and what goes
+out is a spanning forest of the exact links found there, never a list of pairs. So no link between components is lost, and every frame stays
+in proportion to the tiles' rows. Tiles are dealt by ranges of (element, size, set): a hot one is cut at any place, and then counts as large.
+A large tile of more than `part` sets is dealt to parts, and each two of them meet in a block of their own.
 Sets are made again from the text only for documents that occur in candidates (a fixed-size bitmap of set ids filters the scan).
 
 Defined results: null, empty or blank text has an empty set, links with nothing and is its own component; shorter texts
@@ -36,8 +40,10 @@ SAMPLE = 10_000
 FREQUENT_IN = 4
 FREQUENT = 200_000
 SMALL_TILE = 8
-#: A tile of more sets is worked off in parts of about this size; the second round compares every part with every other.
-PART = 1 << 16
+BESIDE = 3
+#: Rows of a tile that are looked at together in the first round, and sets of a part in the second.
+TOGETHER = 1 << 16
+PART = 1 << 10
 #: Address bits of the bitmap of candidate set ids.
 FILTER_BITS = 24
 TOP = np.uint64(1 << 63)
@@ -48,7 +54,7 @@ def shingle_sets(column: pa.Array, frequent: np.ndarray | None = None, marks: np
     words, firsts = word_hashes(column)
     n = len(words)
     mixed = np.zeros(n, np.uint64)
-    for k in range(WORDS):
+    for k in range(min(WORDS, n)):
         mixed[: n - k] = (mixed[: n - k] + words[k:]) * np.uint64(0xD6E8FEB86659FD93)
     mixed = scramble(mixed) >> np.uint64(1)
     if frequent is not None and len(frequent):
@@ -115,36 +121,42 @@ def frequent_shingles(docs: DataFrame, sample: int = SAMPLE) -> np.ndarray:
 
 
 def described(docs: DataFrame, frequent) -> DataFrame:
-    """(doc_id, n, sid, prefix, sig) of each document; frequent: a broadcast."""
+    """(doc_id, n, sid, prefix, sig) of each document; frequent: a broadcast. Of copies in one task, the first alone has prefix and sig."""
     kind = docs.schema["doc_id"].dataType.simpleString()
 
     def make():
         known = frequent.value
-        marks = _marks(known)
+        marks, seen = _marks(known), set()
 
         def step(batch: pa.RecordBatch) -> pa.RecordBatch:
             sets = shingle_sets(batch.column(1), known, marks)
-            cuts = [s[: prefix_length(len(s))] if len(s) else s for s in sets]
+            ids = [set_id(s) for s in sets]
+            fresh = []
+            for s, sid in zip(sets, ids, strict=True):
+                fresh.append(len(s) > 0 and sid not in seen)
+                seen.add(sid)
+            cuts = [s[: prefix_length(len(s))] if new else s[:0] for s, new in zip(sets, fresh, strict=True)]
             offsets = np.concatenate([[0], np.cumsum([len(c) for c in cuts])]).astype(np.int32)
             prefix = pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate([np.zeros(0, np.uint64), *cuts]).view(np.int64)))
-            return pa.RecordBatch.from_arrays([batch.column(0), pa.array([len(s) for s in sets], pa.int64()), pa.array([set_id(s) for s in sets], pa.int64()), prefix, pa.array([signature(s) if len(s) else b"" for s in sets], pa.binary())], names=["doc_id", "n", "sid", "prefix", "sig"])
+            sigs = pa.array([signature(s) if new else None for s, new in zip(sets, fresh, strict=True)], pa.binary())
+            return pa.RecordBatch.from_arrays([batch.column(0), pa.array([len(s) for s in sets], pa.int64()), pa.array(ids, pa.int64()), prefix, sigs], names=["doc_id", "n", "sid", "prefix", "sig"])
 
         return step
 
     return map_arrow(docs.select("doc_id", "text"), make, f"doc_id {kind}, n long, sid long, prefix array<long>, sig binary")
 
 
-def tile_pairs(h: np.ndarray, n: np.ndarray, sid: np.ndarray, more: bool = False):
-    """Of distinct rows sorted by (h, n, sid): candidate pairs (a, b), and a flag for rows of large tiles; with more, the first tile is part of a large one."""
+def tile_pairs(h: np.ndarray, n: np.ndarray, sid: np.ndarray, cut_off: tuple = (), small: int = SMALL_TILE):
+    """Of distinct rows sorted by (h, n, sid): candidate pairs (a, b), and a flag for rows of large tiles, among which those in cut_off are."""
     new = np.ones(len(h), bool)
     new[1:] = h[1:] != h[:-1]
     start = np.maximum.accumulate(np.where(new, np.arange(len(h)), 0))
     size = np.diff(np.append(np.flatnonzero(new), len(h)))[np.cumsum(new) - 1] if len(h) else np.zeros(0, int)
-    large = size > SMALL_TILE
-    if more:
-        large |= h == h[0]
+    large = size > small
+    for x in cut_off:
+        large |= h == x
     left, right = [], []
-    for k in range(1, min(SMALL_TILE, len(h))):
+    for k in range(1, min(small, len(h))):
         at = np.flatnonzero((h[k:] == h[:-k]) & ~large[k:])
         left.append(at)
         right.append(at + k)
@@ -159,27 +171,29 @@ def tile_pairs(h: np.ndarray, n: np.ndarray, sid: np.ndarray, more: bool = False
     firsts = np.flatnonzero(large & lead & (start != np.arange(len(h))))
     left.append(leader[firsts - 1])
     right.append(firsts)
-    # and each meets the next one in an order of the tile's own, so that members of a family meet many others over its tiles
+    # and each meets the next ones of its band in an order that is the same in all tiles
     at = np.flatnonzero(large)
-    at = at[np.lexsort((scramble(sid[at].view(np.uint64) ^ scramble(h[at].view(np.uint64))), h[at]))]
-    beside = np.flatnonzero(h[at][1:] == h[at][:-1])
-    left.append(at[beside])
-    right.append(at[beside + 1])
+    at = at[np.lexsort((scramble(sid[at].view(np.uint64)), band[at], h[at]))]
+    for k in range(1, 1 + BESIDE):
+        beside = np.flatnonzero((h[at][k:] == h[at][:-k]) & (band[at][k:] == band[at][:-k]))
+        left.append(at[beside])
+        right.append(at[beside + k])
     a, b = np.concatenate(left), np.concatenate(right)
     fit = 3 * np.maximum(n[a], n[b]) <= 4 * np.minimum(n[a], n[b])
     return a[fit], b[fit], large
 
 
 def grouped(batches, keys: int, work, most: int | None = None):
-    """Calls work(columns, more) with whole groups of the first `keys` columns, rows being sorted and repeats of a row dropped. A group of
-    more than `most` rows comes in parts that begin with its first row; more says that the first group began in an earlier call."""
+    """Calls work(columns, more, last) with whole groups of the first `keys` columns, rows being sorted and repeats of a row dropped (columns of
+    bytes belong to the others). A group of more than `most` rows comes in parts that begin with its first row; more says that the first group began
+    in an earlier call, last that no call follows."""
     held, final, more = None, None, False
     for batch in batches:
         now = [c.to_numpy(zero_copy_only=False) for c in batch.columns]
         if not len(now[0]):
             continue
         before = [c[:1] for c in now] if final is None else final
-        fresh = np.any([np.diff(c, prepend=x) != 0 for c, x in zip(now, before, strict=True)], axis=0)
+        fresh = np.any([np.diff(c, prepend=x) != 0 for c, x in zip(now, before, strict=True) if c.dtype != object], axis=0)
         fresh[0] |= final is None
         final = [c[-1:] for c in now]
         now = [c[fresh] for c in now]
@@ -187,26 +201,31 @@ def grouped(batches, keys: int, work, most: int | None = None):
         edges = np.flatnonzero(np.any([c[1:] != c[:-1] for c in held[:keys]], axis=0))
         if len(edges):
             last = int(edges[-1]) + 1
-            yield from work([c[:last] for c in held], more)
+            yield from work([c[:last] for c in held], more, False)
             held, more = [c[last:] for c in held], False
         if most is not None and len(held[0]) > most:
-            yield from work(held, more)
+            yield from work(held, more, False)
             held, more = [c[:1] for c in held], True
     if held is not None and len(held[0]):
-        yield from work(held, more)
+        yield from work(held, more, True)
 
 
 def _ordered(a, b):
     return np.minimum(a, b), np.maximum(a, b)
 
 
-def candidate_pass(rows: DataFrame) -> DataFrame:
+def candidate_pass(rows: DataFrame, small: int = SMALL_TILE, together: int = TOGETHER) -> DataFrame:
     """rows (h, n, sid) -> (h, a, b, n): pairs with h null, and members (h, a = sid, n) of large tiles."""
 
     def run(batches):
-        def work(columns, more):
+        first = None
+
+        def work(columns, more, last):
+            nonlocal first
             h, n, sid = columns
-            a, b, large = tile_pairs(h, n, sid, more)
+            first = h[0] if first is None else first
+            # the tiles at a partition's ends may go on in another
+            a, b, large = tile_pairs(h, n, sid, (first, *h[:1][:more], *h[-1:][:last]), small)
             low, high = _ordered(sid[a], sid[b])
             pairs = np.unique(np.stack([low, high], 1), axis=0) if len(low) else np.zeros((0, 2), np.int64)
             if more:
@@ -223,38 +242,119 @@ def candidate_pass(rows: DataFrame) -> DataFrame:
                 names=["h", "a", "b", "n"],
             )
 
-        yield from grouped(batches, 1, work, PART)
+        yield from grouped(batches, 1, work, together)
+
+    return rows.repartitionByRange("h", "n", "sid").sortWithinPartitions("h", "n", "sid").mapInArrow(run, "h long, a long, b long, n long")
+
+
+def sizes_allow(n: np.ndarray, i: int) -> int:
+    """Of ascending sizes, the end of those that may link with the i-th or are smaller."""
+    return int(np.searchsorted(n, n[i] * 4 // 3, "right"))
+
+
+class Bitmaps:
+    """Signatures of sets in ascending order of size, as one matrix for each length, and its rows folded to half."""
+
+    def __init__(self, sigs: list[bytes]):
+        length = np.array([len(x) for x in sigs])
+        self.edges = [0, *(np.flatnonzero(np.diff(length)) + 1).tolist(), len(sigs)]
+        self.whole, self.half = [], []
+        for a, b in zip(self.edges[:-1], self.edges[1:], strict=True):
+            rows = np.frombuffer(b"".join(sigs[a:b]), np.uint64).reshape(b - a, -1)
+            self.whole.append(rows)
+            self.half.append(rows[:, : rows.shape[1] // 2] ^ rows[:, rows.shape[1] // 2 :])
+
+    def differ(self, i: int, stop: int) -> np.ndarray:
+        """At least so many elements are in only one of the i-th set and each of those from i + 1 to stop."""
+        k = int(np.searchsorted(self.edges, i, "right")) - 1
+        one, out = self.whole[k][i - self.edges[k]], []
+        for c, rows in ((k, self.whole), (k + 1, self.half)):
+            a, b = max(i + 1, self.edges[min(c, len(self.whole))]), min(stop, self.edges[min(c + 1, len(self.whole))])
+            if a < b:
+                out.append(np.bitwise_count(rows[c][a - self.edges[c] : b - self.edges[c]] ^ one).sum(1, dtype=np.int64))
+        return np.concatenate([np.zeros(0, np.int64), *out])
+
+
+def block_partners(n: np.ndarray, label: np.ndarray, part: np.ndarray, bitmaps: Bitmaps, one_part: bool):
+    """(i, others) for the sets of a block, sorted by size: the later sets of other components that sizes and bitmaps let link with the i-th. label may change meanwhile."""
+    for i in range(len(n) - 1):
+        stop = sizes_allow(n, i)
+        if stop <= i + 1:
+            continue
+        fit = label[i + 1 : stop] != label[i]
+        if not one_part:
+            fit &= part[i + 1 : stop] != part[i]
+        if fit.any():
+            fit &= 7 * (n[i] + n[i + 1 : stop] - bitmaps.differ(i, stop)) >= 6 * (n[i] + n[i + 1 : stop])
+            if fit.any():
+                yield i, i + 1 + np.flatnonzero(fit)
 
-    return rows.repartition("h").sortWithinPartitions("h", "n", "sid").mapInArrow(run, "h long, a long, b long, n long")
 
+def _blocks(h, x, y):
+    edges = np.append(np.flatnonzero(np.concatenate([[True], (h[1:] != h[:-1]) | (x[1:] != x[:-1]) | (y[1:] != y[:-1])])), len(h))
+    return zip(edges[:-1].tolist(), edges[1:].tolist(), strict=True)
 
-def cross_pass(rows: DataFrame) -> DataFrame:
-    """rows (h, n, sid, label) of large tiles -> (a, b): pairs of sets in different components whose sizes allow a link.
 
-    The sets of a tile of more than PART are dealt to parts by hash, and each two parts (and each part by itself) make a block of their own."""
+def dealt(rows: DataFrame, part: int) -> DataFrame:
+    """rows (h, n, sid, label) of tiles that hold sets of several components, with (x, y, part): in each block (h, x, y) two parts of a tile meet, or one by itself."""
+    least = rows.groupBy("h").agg(F.count(F.lit(1)).alias("m"), F.min("label").alias("low"), F.max("label").alias("high")).where("low < high")
+    least = least.select("h", F.ceil(F.col("m") / part).cast("long").alias("parts"))
+    out = rows.join(least, "h").withColumn("part", F.pmod(F.xxhash64("sid", F.lit(6)), "parts"))
+    out = out.withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)))
+    return out.select("h", F.least("part", "other").alias("x"), F.greatest("part", "other").alias("y"), "n", "sid", "part", "label")
+
+
+def hopeful(blocks: DataFrame, sigs: DataFrame) -> DataFrame:
+    """The rows of blocks that bitmaps let link with a set of another component."""
 
     def run(batches):
-        def work(columns, _):
-            h, x, y, n, sid, part, label = columns
-            edges = np.append(np.flatnonzero(np.concatenate([[True], (h[1:] != h[:-1]) | (x[1:] != x[:-1]) | (y[1:] != y[:-1])])), len(h))
-            for s, e in zip(edges[:-1].tolist(), edges[1:].tolist(), strict=True):
-                if (label[s:e] == label[s]).all():
-                    continue
-                for i in range(s, e - 1):
-                    stop = s + int(np.searchsorted(n[s:e], n[i] * 4 // 3, "right"))
-                    other = np.arange(i + 1, stop)
-                    other = other[(label[other] != label[i]) & ((part[other] != part[i]) | (x[s] == y[s]))]
-                    if len(other):
-                        low, high = _ordered(np.full(len(other), sid[i]), sid[other])
-                        yield pa.RecordBatch.from_arrays([pa.array(low), pa.array(high)], names=["a", "b"])
+        def work(columns, *_):
+            h, x, y, n, sid, part, label, sig = columns
+            keep = np.zeros(len(h), bool)
+            for s, e in _blocks(h, x, y):
+                bitmaps = Bitmaps(sig[s:e].tolist())
+                for i, others in block_partners(n[s:e], label[s:e], part[s:e], bitmaps, x[s] == y[s]):
+                    keep[s + i] = True
+                    keep[s + others] = True
+            yield pa.RecordBatch.from_arrays([pa.array(c[keep]) for c in columns[:7]], names=["h", "x", "y", "n", "sid", "part", "label"])
 
         yield from grouped(batches, 3, work)
 
-    most = rows.groupBy("h").agg(F.count(F.lit(1)).alias("m")).where(F.col("m") > PART).select("h", F.ceil(F.col("m") / PART).cast("long").alias("parts"))
-    dealt = rows.join(F.broadcast(most), "h", "left").withColumn("part", F.coalesce(F.pmod(F.xxhash64("sid", F.lit(6)), "parts"), F.lit(0).cast("long")))
-    dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.coalesce("parts", F.lit(1).cast("long")) - 1)))
-    dealt = dealt.select("h", F.least("part", "other").alias("x"), F.greatest("part", "other").alias("y"), "n", "sid", "part", "label")
-    return dealt.repartition("h", "x", "y").sortWithinPartitions("h", "x", "y", "n", "sid").mapInArrow(run, "a long, b long").distinct()
+    joined = blocks.join(sigs.select("sid", "sig"), "sid").select(*blocks.columns, "sig")
+    return joined.repartition("h", "x", "y").sortWithinPartitions("h", "x", "y", "n", "sid").mapInArrow(run, "h long, x long, y long, n long, sid long, part long, label long")
+
+
+def exact_forest(blocks: DataFrame, sets: DataFrame) -> DataFrame:
+    """(a, b): of the exact links in each block, as many as join its components."""
+
+    def run(batches):
+        def work(columns, *_):
+            h, x, y, n, sid, part, label, items = columns
+            for s, e in _blocks(h, x, y):
+                sets_here = [np.frombuffer(v, np.uint64) for v in items[s:e]]
+                ends = np.concatenate([[0], np.cumsum(n[s:e])])
+                kinds, ids = np.unique(np.concatenate(sets_here), return_inverse=True)
+                held, now = np.zeros(len(kinds), bool), label[s:e].copy()
+                links = []
+                for i, others in block_partners(n[s:e], now, part[s:e], Bitmaps([signature(v) for v in sets_here]), x[s] == y[s]):
+                    own = ids[ends[i] : ends[i + 1]]
+                    held[own] = True
+                    size = n[s:e][others]
+                    begins = np.cumsum(size) - size
+                    common = np.add.reduceat(held[ids[np.repeat(ends[others] - begins, size) + np.arange(size.sum())]].astype(np.int64), begins)
+                    held[own] = False
+                    good = others[7 * common >= 3 * (n[s + i] + size)]
+                    if len(good):
+                        names, at = np.unique(now[good], return_index=True)
+                        links += [(sid[s + i], sid[s + j]) for j in good[at].tolist()]
+                        now[np.isin(now, names)] = now[i]
+                low, high = _ordered(*np.array(links, np.int64).reshape(-1, 2).T)
+                yield pa.RecordBatch.from_arrays([pa.array(low), pa.array(high)], names=["a", "b"])
+
+        yield from grouped(batches, 3, work)
+
+    joined = blocks.join(sets, "sid").select(*blocks.columns, "items")
+    return joined.repartition("h", "x", "y").sortWithinPartitions("h", "x", "y", "n", "sid").mapInArrow(run, "a long, b long").distinct()
 
 
 def allowed(pairs: DataFrame, sigs: DataFrame) -> DataFrame:
@@ -341,10 +441,18 @@ def labelled(pairs: DataFrame, labels: DataFrame) -> DataFrame:
     return out.where(F.coalesce("label_a", "a") != F.coalesce("label_b", "b")).drop("label_a", "label_b")
 
 
-def similar_sets(docs: DataFrame, rows: DataFrame, frequent) -> DataFrame:
+def across(docs: DataFrame, named: DataFrame, sigs: DataFrame, frequent, part: int) -> DataFrame | None:
+    """(a, b): links that join what named (h, n, sid, label), the members of large tiles, has in different components; None if bitmaps rule all out."""
+    left = cut(hopeful(dealt(named, part), sigs))
+    if not left.limit(1).count():
+        return None
+    return exact_forest(left, sets_of(docs, left.select("sid").distinct(), frequent))
+
+
+def similar_sets(docs: DataFrame, rows: DataFrame, frequent, part: int = PART, small: int = SMALL_TILE, together: int = TOGETHER) -> DataFrame:
     """(node, label) components of set ids. rows: what described() gives, cut."""
-    ids = rows.where("n > 0")
-    tiles = cut(candidate_pass(ids.select(F.explode("prefix").alias("h"), "n", "sid")))
+    ids = rows.where("sig IS NOT NULL")
+    tiles = cut(candidate_pass(ids.select(F.explode("prefix").alias("h"), "n", "sid"), small, together))
     sigs = ids.groupBy("sid").agg(F.first("n").alias("n"), F.first("sig").alias("sig"))
     survivors = cut(allowed(tiles.where("h is null").select("a", "b").distinct(), sigs))
     member = lambda pairs: pairs.select(F.col("a").alias("sid")).unionAll(pairs.select(F.col("b").alias("sid")))
@@ -355,22 +463,19 @@ def similar_sets(docs: DataFrame, rows: DataFrame, frequent) -> DataFrame:
     chosen = cut(best.select(F.least("best.a", "b").alias("a"), F.greatest("best.a", "b").alias("b")).distinct())
     links = cut(verified(chosen, sets))
     labels = components(links)
-    more = survivors.join(chosen, ["a", "b"], "left_anti").select("a", "b")
-    links = cut(links.unionAll(verified(labelled(more, labels), sets)))
+    more = labelled(survivors, labels).join(chosen, ["a", "b"], "left_anti")
+    links = cut(links.unionAll(verified(more, sets)))
     labels = components(links)
     named = tiles.where("h is not null").select("h", "n", F.col("a").alias("sid")).join(labels.select(F.col("node").alias("sid"), "label"), "sid", "left").select("h", "n", "sid", F.coalesce("label", "sid").alias("label"))
-    across = cut(allowed(cross_pass(cut(named)).join(survivors, ["a", "b"], "left_anti"), sigs))
-    if across.limit(1).count():
-        links = links.unionAll(verified(across, sets_of(docs, member(across), frequent)))
-        labels = components(links)
-    return labels
+    further = across(docs, cut(named), sigs, frequent, part)
+    return labels if further is None else components(links.unionAll(further))
 
 
-def near_duplicates(docs: DataFrame, sample: int = SAMPLE) -> DataFrame:
-    """(doc_id, n_shingles, component_id) of each document."""
+def near_duplicates(docs: DataFrame, sample: int = SAMPLE, part: int = PART, small: int = SMALL_TILE, together: int = TOGETHER) -> DataFrame:
+    """(doc_id, n_shingles, component_id) of each document. part, small, together: see PART, SMALL_TILE and TOGETHER; the result doesn't depend on them."""
     frequent = docs.sparkSession.sparkContext.broadcast(frequent_shingles(docs, sample))
     rows = cut(described(docs, frequent))
-    labels = similar_sets(docs, rows, frequent)
+    labels = similar_sets(docs, rows, frequent, part, small, together)
     classed = rows.select("doc_id", "n", "sid").join(labels.withColumnRenamed("node", "sid"), "sid", "left").withColumn("label", F.when(F.col("n") > 0, F.coalesce("label", "sid")))
     classed = classed.select("doc_id", "n", "label")
     least = cut(classed.where("n > 0").groupBy("label").agg(F.min("doc_id").alias("least"), F.count(F.lit(1)).alias("members")).where("members > 1").select("label", "least"))

@@ -289,7 +289,7 @@ def components_by_force(rows):
     return collections.Counter((i, len(sets[k]), least.get(find(k), i)) for k, (i, _, _) in enumerate(rows))
 
 
-def test_jaccard(spark, rows, monkeypatch):
+def test_jaccard(spark, rows):
     base, family = prose(50, 200).split(), []
     rng = np.random.default_rng(9)
     for k in range(60):
@@ -301,9 +301,7 @@ def test_jaccard(spark, rows, monkeypatch):
     docs = table(spark, every)
     expected = components_by_force(every)
     assert collections.Counter(map(tuple, jaccard.near_duplicates(docs).collect())) == expected
-    monkeypatch.setattr(jaccard, "SMALL_TILE", 2)
-    monkeypatch.setattr(jaccard, "PART", 16)
-    assert collections.Counter(map(tuple, jaccard.near_duplicates(docs).collect())) == expected
+    assert collections.Counter(map(tuple, jaccard.near_duplicates(docs, part=16, small=2, together=10).collect())) == expected
     kept = jaccard.keep_one(docs)
     assert kept.columns == docs.columns
     firsts = {c for i, n, c in expected if n and i is not None}
@@ -312,16 +310,40 @@ def test_jaccard(spark, rows, monkeypatch):
 
 
 def test_jaccard_tiles_in_parts(spark):
-    # more sets than a part holds, repeats among them, and few in the last part
-    total = jaccard.PART // 10_000 * 10_000 + 10_005
-    frame = spark.range(total).selectExpr("5L AS h", "100L AS n", "id AS sid")
-    found = jaccard.candidate_pass(frame.unionAll(frame.where(f"sid < {total - 5}"))).where("h is not null")
-    assert (found.count(), found.select("a").distinct().count()) == (total, total)
-    # one set that is unlinked to those of its size, which lie in several parts
-    alone, first = total - 500, total - 1000
-    rows = spark.range(total + 10_000).selectExpr("5L AS h", f"CASE WHEN id < {first} THEN cast(exp(id * 0.0005) AS long) ELSE 2000000000000000000L END AS n", "id AS sid", f"cast(id = {alone} AS long) AS label")
-    got = jaccard.cross_pass(rows).collect()
-    assert sorted(tuple(r) for r in got) == [(min(k, alone), max(k, alone)) for k in range(first, total + 10_000) if k != alone]
+    # pairs of near copies that all share a passage, a chain whose neighbours alone are linked, and a family about the threshold
+    rng, out = np.random.default_rng(12), []
+    passage = prose(60, 40)
+    for k in range(60):
+        own = prose(1000 + k, 80).split()
+        out += [(2 * k, passage + " " + " ".join(own), "a"), (2 * k + 1, passage + " " + " ".join([*own[:-1], "changed"]), "a")]
+    base = [f"c{k}" for k in range(400)]
+    out += [(500 + k, " ".join(base[5 * k : 5 * k + 64]), "b") for k in range(60)]
+    base = prose(61, 100).split()
+    for k in range(80):
+        w = list(base)
+        for at in rng.choice(100, 3, replace=False):
+            w[at] = f"n{k}x{at}"
+        out.append((700 + k, " ".join(w), "c"))
+    docs, expected = table(spark, out), components_by_force(out)
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", 10)
+    try:
+        for sizes in ({"part": 7, "small": 2, "together": 10}, {"part": 1000, "small": 0, "together": 1000}, {}):
+            # a sample of hardly any document knows no frequent shingle: the passage is in all prefixes
+            assert collections.Counter(map(tuple, jaccard.near_duplicates(docs, sample=1, **sizes).collect())) == expected
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+
+
+def test_jaccard_large_tiles_whole(spark):
+    # more rows than are looked at together, repeats among them, and few in the last part
+    frame = spark.range(1_005).selectExpr("5L AS h", "100L AS n", "id AS sid")
+    found = jaccard.candidate_pass(frame.unionAll(frame.where("sid < 1000")), together=100).where("h is not null")
+    assert (found.count(), found.select("a").distinct().count()) == (1_005, 1_005)
+
+
+def test_shingles_of_few_words():
+    for texts in (["a b"], ["a b c"], [""], ["a"], ["a b c d"], ["a b c d e"], ["a b c d e f"], ["a b", "", None, "c"], []):
+        assert [len(s) for s in jaccard.shingle_sets(pa.array(texts, pa.string()))] == [max(min(1, w), w - 4) for w in (len((t or "").split()) for t in texts)]
 
 
 def test_secrets_long_and_dotted():
