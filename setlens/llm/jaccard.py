@@ -40,7 +40,7 @@ SAMPLE = 10_000
 FREQUENT_IN = 4
 FREQUENT = 200_000
 SMALL_TILE = 8
-BESIDE = 3
+BESIDE = 1
 #: Rows of a tile that are looked at together in the first round, and sets of a part in the second.
 TOGETHER = 1 << 16
 PART = 1 << 10
@@ -296,10 +296,16 @@ def _blocks(h, x, y):
 
 
 def dealt(rows: DataFrame, part: int) -> DataFrame:
-    """rows (h, n, sid, label) of tiles that hold sets of several components, with (x, y, part): in each block (h, x, y) two parts of a tile meet, or one by itself."""
-    least = rows.groupBy("h").agg(F.count(F.lit(1)).alias("m"), F.min("label").alias("low"), F.max("label").alias("high")).where("low < high")
-    least = least.select("h", F.ceil(F.col("m") / part).cast("long").alias("parts"))
-    out = rows.join(least, "h").withColumn("part", F.pmod(F.xxhash64("sid", F.lit(6)), "parts"))
+    """rows (h, n, sid, label) of tiles that hold sets of several components -> (h, x, y, n, sid, part, label): in each block (h, x, y) two parts
+    of a group of tiles meet, or one by itself. Tiles of up to `part` sets are grouped by the set whose scrambled id is the least in them: those of one
+    passage have about the same sets, which come together once then."""
+    turn = F.xxhash64("sid", F.lit(5))
+    tiles = rows.groupBy("h").agg(F.count(F.lit(1)).alias("m"), F.min("label").alias("low"), F.max("label").alias("high"), F.min(turn).alias("first")).where("low < high")
+    tiles = tiles.select("h", F.when(F.col("m") > part, F.struct("h", F.lit(1).alias("alone"))).otherwise(F.struct(F.col("first").alias("h"), F.lit(0).alias("alone"))).alias("g"))
+    members = cut(rows.join(tiles, "h").select(F.xxhash64("g").alias("h"), "n", "sid", "label").distinct())
+    sizes = members.groupBy("h").agg(F.ceil(F.count(F.lit(1)) / part).cast("long").alias("parts"))
+    out = members.join(sizes.where("parts > 1"), "h", "left").withColumn("parts", F.coalesce("parts", F.lit(1).cast("long")))
+    out = out.withColumn("part", F.pmod(F.xxhash64("sid", F.lit(6)), "parts"))
     out = out.withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)))
     return out.select("h", F.least("part", "other").alias("x"), F.greatest("part", "other").alias("y"), "n", "sid", "part", "label")
 

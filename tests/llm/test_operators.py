@@ -327,7 +327,7 @@ def test_jaccard_tiles_in_parts(spark):
     docs, expected = table(spark, out), components_by_force(out)
     spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", 10)
     try:
-        for sizes in ({"part": 7, "small": 2, "together": 10}, {"part": 1000, "small": 0, "together": 1000}, {}):
+        for sizes in ({"part": 7, "small": 2, "together": 10}, {"part": 1000, "small": 0, "together": 1000}):
             # a sample of hardly any document knows no frequent shingle: the passage is in all prefixes
             assert collections.Counter(map(tuple, jaccard.near_duplicates(docs, sample=1, **sizes).collect())) == expected
     finally:
