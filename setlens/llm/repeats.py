@@ -117,9 +117,9 @@ def among(rows: DataFrame, keys: DataFrame) -> DataFrame:
 
 
 def with_cells(docs: DataFrame, anchors, length: int = LENGTH) -> DataFrame:
-    """(doc_id, key, n_bytes, sha, body, cells): body and cells of documents with repeated anchors. anchors: broadcast of bitmap()."""
+    """(doc_id, key, n_bytes, sha, body, inner, outer, span): body and cells of documents with repeated anchors, a cell's starts being a span (see spans).
+    anchors: broadcast of bitmap()."""
     kind = docs.schema["doc_id"].dataType.simpleString()
-    cell_type = pa.struct([("inner", pa.int64()), ("outer", pa.int64()), ("low", pa.int32()), ("high", pa.int32())])
 
     def make():
         bits, words = anchors.value
@@ -156,10 +156,11 @@ def with_cells(docs: DataFrame, anchors, length: int = LENGTH) -> DataFrame:
                 key = batch.column(1).to_numpy().view(np.uint64)[r]
                 # an outer string that leaves the text is no string: the cell is told from all others
                 outer = np.where(fits, outer, scramble(key ^ scramble(low.astype(np.uint64) + np.uint64(1))))
-                inner_cells = pa.StructArray.from_arrays([pa.array(inner.view(np.int64)), pa.array(outer.view(np.int64)), pa.array(low.astype(np.int32)), pa.array(high.astype(np.int32))], fields=list(cell_type))
+                cells = [inner, outer, spans(low, high)]
                 ends = np.concatenate([[0], np.cumsum(np.bincount(r, minlength=batch.num_rows))])
             else:
-                inner_cells, ends = pa.array([], cell_type), np.zeros(batch.num_rows + 1)
+                cells, ends = [np.zeros(0, np.int64)] * 3, np.zeros(batch.num_rows + 1)
+            ends = ends.astype(np.int32)
             many = np.diff(ends) > 0
             return pa.RecordBatch.from_arrays(
                 [
@@ -168,26 +169,34 @@ def with_cells(docs: DataFrame, anchors, length: int = LENGTH) -> DataFrame:
                     pa.array(np.diff(offsets)),
                     pa.array([hashlib.sha256(x).hexdigest() for x in whole], pa.string()),
                     pa.array([x.tobytes() if m else None for x, m in zip(whole, many, strict=True)], pa.binary()),
-                    pa.ListArray.from_arrays(pa.array(ends.astype(np.int32)), inner_cells),
+                    *(pa.ListArray.from_arrays(pa.array(ends), pa.array(c.view(np.int64))) for c in cells),
                 ],
-                names=["doc_id", "key", "n_bytes", "sha", "body", "cells"],
+                names=["doc_id", "key", "n_bytes", "sha", "body", "inner", "outer", "span"],
             )
 
         return step
 
     keyed = docs.select("doc_id", F.xxhash64("doc_id", "text").alias("key"), "text")
-    return map_arrow(keyed, make, f"doc_id {kind}, key long, n_bytes long, sha string, body binary, cells array<struct<inner:long,outer:long,low:int,high:int>>")
+    return map_arrow(keyed, make, f"doc_id {kind}, key long, n_bytes long, sha string, body binary, inner array<long>, outer array<long>, span array<long>")
+
+
+def spans(low: np.ndarray, high: np.ndarray) -> np.ndarray:
+    """Starts from low to high as one number each: low in the upper, high in the lower 32 bits."""
+    return low.astype(np.int64) << 32 | high.astype(np.int64)
+
+
+def ends_of(span: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    return span >> 32, span & 0xFFFFFFFF
 
 
 def start_ranks(rows: DataFrame, length: int = LENGTH) -> DataFrame:
-    """rows (key, body, wanted array<struct<low,high>>) -> (first, second, key, p): ranks of both halves of each start."""
+    """rows (key, body, wanted array<span>) -> (first, second, key, p): ranks of both halves of each start."""
 
     def run(batches):
         for batch in batches:
             for i in range(batch.num_rows):
                 data = np.frombuffer(batch.column(1)[i].as_buffer(), np.uint8)
-                spans = batch.column(2)[i].values
-                low, high = (spans.field(k).to_numpy() for k in (0, 1))
+                low, high = ends_of(batch.column(2)[i].values.to_numpy())
                 p = np.repeat(low, high - low + 1) + np.arange((high - low + 1).sum()) - np.repeat(np.cumsum(high - low + 1) - (high - low + 1), high - low + 1)
                 at, half = prefix_sums(data, LETTERS), length // 2
                 down = powers(len(data) + 1)[1]
@@ -206,25 +215,26 @@ def removed_spans(length: int, low: np.ndarray, high: np.ndarray, n: int) -> np.
 
 
 def _late(rows: DataFrame, classes: DataFrame, length: int) -> DataFrame:
-    """(key, low, high) of repeated starts in cells that classes leave open."""
-    open_ = cut(classes.groupBy("inner").agg(F.sum("n").alias("total"), F.max(F.col("n") == 1).alias("some")).where("total > 1 AND some").select("inner"))
-    wanted = classes.join(open_, "inner").select("one.*").groupBy("key").agg(F.collect_list(F.struct("low", "high")).alias("wanted"))
-    wanted = cut(wanted)
+    """(key, span) of repeated starts in cells that classes leave open."""
+    open_ = cut(classes.groupBy("inner").agg(F.sum("n").alias("total"), F.min("n").alias("least")).where("total > 1 AND least = 1").select("inner"))
+    wanted = cut(classes.join(open_, "inner").groupBy("key").agg(F.collect_set("span").alias("wanted")))
     bodies = among(rows.where("body IS NOT NULL").select("key", "body"), wanted).dropDuplicates(["key"])
     starts = cut(start_ranks(bodies.join(wanted, "key"), length))
     pairs = cut(starts.groupBy("first", "second").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("first", "second"))
-    return starts.join(pairs, ["first", "second"]).select("key", F.col("p").alias("low"), F.col("p").alias("high"))
+    return starts.join(pairs, ["first", "second"]).select("key", F.expr("shiftleft(cast(p as bigint), 32) | p").alias("span"))
 
 
 def repeated_starts(rows: DataFrame, length: int = LENGTH) -> DataFrame:
-    """(key, marks array<struct<low,high>>): runs of repeated starts. rows: what with_cells() gives, cut."""
-    cells = rows.select("key", F.explode("cells").alias("c")).select("key", "c.*")
-    classes = cut(cells.groupBy("outer", "inner").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("key", "low", "high")).alias("one")))
+    """(key, marks array<span>): runs of repeated starts. rows: what with_cells() gives, cut. Rows of one key are the same text, whose
+    marks are a set: their number is bounded by the text, however often it occurs."""
+    cells = rows.select("key", "outer", "span", F.posexplode("inner").alias("i", "inner")).select("key", "inner", F.expr("outer[i]").alias("outer"), F.expr("span[i]").alias("span"))
+    classes = cells.groupBy("outer", "inner").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("key", "span")).alias("one"))
+    classes = cut(classes.select("outer", "inner", "n", "one.key", "one.span"))
     settled = cut(classes.where("n > 1").select("outer", "inner"))
     late = cut(_late(rows, classes, length))
     del classes
-    marks = cells.join(settled, ["outer", "inner"]).select("key", "low", "high")
-    return cut(marks.unionAll(late).groupBy("key").agg(F.collect_list(F.struct("low", "high")).alias("marks")))
+    marks = cells.join(settled, ["outer", "inner"]).select("key", "span")
+    return cut(marks.unionAll(late).groupBy("key").agg(F.collect_set("span").alias("marks")))
 
 
 def find_repeats(docs: DataFrame, length: int = LENGTH, keep_text: bool = False) -> DataFrame:
@@ -240,9 +250,9 @@ def find_repeats(docs: DataFrame, length: int = LENGTH, keep_text: bool = False)
         for batch in batches:
             out = []
             for i in range(batch.num_rows):
-                marks = batch.column(4)[i].values
+                low, high = ends_of(batch.column(4)[i].values.to_numpy())
                 body = np.frombuffer(batch.column(3)[i].as_buffer(), np.uint8)
-                gone = removed_spans(length, marks.field(0).to_numpy(), marks.field(1).to_numpy(), len(body))
+                gone = removed_spans(length, low, high, len(body))
                 kept = body[~gone].tobytes()
                 out.append((int(gone.sum()), int((np.diff(np.concatenate([[0], gone.astype(np.int8)])) == 1).sum()), hashlib.sha256(kept).hexdigest(), kept))
             columns = list(zip(*out, strict=True)) or [[]] * 4
