@@ -1,14 +1,16 @@
 """Scoring by a gated recurrent language model in numpy, beside an exact unigram base.
 
-Tokens are words (A-Z folded) and one end mark a text. The model knows the most frequent VOCABULARY words of a bounded sample;
-its softmax is factored: first a class (ranks in blocks of CLASS words), then the word within it. Any other
+Tokens are words (A-Z folded) and one end mark a text. Words are ranked by their exact counts in all training rows; the model knows the VOCABULARY most
+frequent, its softmax is factored: first a class (ranks in blocks of CLASS words), then the word within it. Any other
 word is the unknown word times its smoothed share among unknown words, so that the model is a distribution over all
-texts, like the base. Training starts from the sample's frequencies and goes over all training rows ROUNDS times: each text gives a
-window of WINDOW tokens out of every EVERY such, back-propagation is truncated to the window, each task updates its own copy,
+texts, like the base. Training starts from the counts and goes over every token of all training rows ROUNDS times: a task's texts are laid end to
+end, about TOGETHER bytes at once, and dealt to lanes that are read side by side in windows of WINDOW tokens. A window begins with the state that the one before it ended with,
+back-propagation ends at the window, and a text's first token finds an empty state (so does a lane's first, which may be amid a text). Each task updates its own copy,
 and the copies are averaged by their tokens, in two levels. Scoring runs over whole texts in windows, the state being carried from one to the next.
 
-Counts are exact. The COMMON most frequent words of the sample are counted by an array a task; all other words are dealt by hash, where a
-word's rows meet, get its training count and send each document its sum: hot words never reach that shuffle. Words are told apart by 64-bit hashes.
+Counts are exact. The COMMON most frequent words are counted before; all other words are dealt by hash, where a
+word's rows meet, get its training count and send each document its sum: hot words never reach that shuffle (none there holds more than one in COMMON
+of all tokens). Words are told apart by 64-bit hashes.
 
 Defined results: null, empty or blank text is one end mark; equal rows score alike; with no training rows all counts are 0
 and the model stays at its start; an empty table gives no rows; other columns are ignored.
@@ -26,21 +28,21 @@ from pyspark.sql import functions as F
 from .common import crc_remainder, cut, sliced, table, word_hashes
 
 HELD_OUT = 10
-SAMPLE = 10_000
 COMMON = 65_536
-VOCABULARY = 4_096
-CLASS = 64
-HIDDEN = 32
+VOCABULARY = 2_048
+CLASS = 32
+HIDDEN = 16
 WINDOW = 32
-EVERY = 4
-ROUNDS = 2
-BATCH = 256
+ROUNDS = 1
+#: Lanes side by side, at most, and tokens of a lane, at least.
+LANES = 1_024
+LANE = 2_048
 RATE = 0.15
 CLIP = 1.0
 CHUNK = 1 << 16
 SPREAD = 16
-#: Bytes of text that are scored together, and tokens whose states are held before they are scored.
-TOGETHER = 4 << 20
+#: Bytes of text that are learned or scored together, and tokens whose states are held before they are scored.
+TOGETHER = 16 << 20
 HELD = 1 << 15
 END = np.uint64(0x5851F42D4C957F2D)
 ADD = 0.1
@@ -49,17 +51,34 @@ ADD = 0.1
 class Words:
     """Ids of words: 0 the end mark, 1 unknown to the model but counted as rare, the model's words, then other common ones."""
 
+    SLOTS = 21
+
     def __init__(self, ranked: np.ndarray):
-        order = np.argsort(ranked)
-        self.keys, self.ids = ranked[order], order.astype(np.int32) + 2
+        self.ranked = ranked
+        self.slots = np.full(1 << self.SLOTS, -1, np.int32)
+        self.slots[self._slot(ranked)] = np.arange(len(ranked), dtype=np.int32)
+        # words that lost their slot to another
+        lost = np.flatnonzero(self.slots[self._slot(ranked)] != np.arange(len(ranked)))
+        self.lost = lost[np.argsort(ranked[lost])]
         self.known = min(len(ranked) + 2, VOCABULARY)
         self.total = len(ranked) + 2
 
+    def _slot(self, hashes: np.ndarray) -> np.ndarray:
+        return (hashes >> np.uint64(64 - self.SLOTS)).astype(np.int64)
+
     def of(self, hashes: np.ndarray) -> np.ndarray:
-        if not len(self.keys):
+        if not len(self.ranked):
             return np.ones(len(hashes), np.int32)
-        at = np.minimum(np.searchsorted(self.keys, hashes), len(self.keys) - 1)
-        return np.where(self.keys[at] == hashes, self.ids[at], 1).astype(np.int32)
+        at = self.slots[self._slot(hashes)]
+        here = (self.ranked[at] == hashes) & (at >= 0)
+        out = np.where(here, at + np.int32(2), np.int32(1))
+        if len(self.lost):
+            open_ = np.flatnonzero((at >= 0) & ~here)
+            keys = self.ranked[self.lost]
+            k = np.minimum(np.searchsorted(keys, hashes[open_]), len(keys) - 1)
+            hit = keys[k] == hashes[open_]
+            out[open_[hit]] = self.lost[k[hit]] + 2
+        return out
 
     def texts(self, column: pa.Array):
         """(ids of all tokens, hashes, offsets): each text's words and its end mark."""
@@ -145,20 +164,22 @@ def predict(p: dict, states: np.ndarray, targets: np.ndarray, grad: dict | None
     return logs if grad is None else (logs, ds)
 
 
-def learn(flat: np.ndarray, power: np.ndarray, classes: int, inputs: np.ndarray, targets: np.ndarray) -> float:
-    """One update from windows (batch, time); -1 in targets marks what isn't there. Back-propagation ends at the window."""
+def learn(flat: np.ndarray, power: np.ndarray, classes: int, inputs: np.ndarray, targets: np.ndarray, h: np.ndarray | None = None) -> np.ndarray:
+    """One update from windows (lane, time) that begin with the states h; gives their last states. -1 in targets marks what isn't there. An end
+    mark as input begins a text, with an empty state. Back-propagation ends at the window."""
     p, grad_flat = unpack(flat, classes), np.zeros_like(flat)
     grad = unpack(grad_flat, classes)
     kept: list = []
-    h = np.zeros((len(inputs), HIDDEN), np.float32)
+    h = np.zeros((len(inputs), HIDDEN), np.float32) if h is None else h
+    goes_on = (inputs != 0).astype(np.float32)[:, :, None]
     states = np.empty((inputs.shape[1], len(inputs), HIDDEN), np.float32)
     for t in range(inputs.shape[1]):
-        h = states[t] = step(p, inputs[:, t], h, kept)
+        h = states[t] = step(p, inputs[:, t], h * goes_on[:, t], kept)
     there = targets.T >= 0
-    logs, ds = predict(p, states[there], targets.T[there], grad)
+    _, ds = predict(p, states[there], targets.T[there], grad)
     dstates = np.zeros_like(states)
     dstates[there] = ds
-    dh = np.zeros_like(h)
+    last, dh = h, np.zeros_like(h)
     das, toks = [], []
     for t in range(inputs.shape[1] - 1, -1, -1):
         tokens, before, z, r, c, gc = kept[t]
@@ -169,7 +190,7 @@ def learn(flat: np.ndarray, power: np.ndarray, classes: int, inputs: np.ndarray,
         das.append(np.concatenate([dz, dr, dc], axis=1))
         toks.append(tokens)
         grad["u"] += before.T @ dg
-        dh = dh * z + dg @ p["u"].T
+        dh = (dh * z + dg @ p["u"].T) * goes_on[:, t]
     da, tok = np.concatenate(das), np.concatenate(toks)
     order = np.argsort(tok, kind="stable")
     first = np.flatnonzero(np.diff(tok[order], prepend=-1))
@@ -181,22 +202,26 @@ def learn(flat: np.ndarray, power: np.ndarray, classes: int, inputs: np.ndarray,
         grad_flat *= np.float32(CLIP * 64 / norm)
     power += grad_flat * grad_flat
     flat -= np.float32(RATE) * grad_flat / (np.sqrt(power) + np.float32(1e-3))
-    return float(logs.sum())
+    return last
 
 
-def windows(ids: np.ndarray, offsets: np.ndarray, turn: int) -> tuple[np.ndarray, np.ndarray]:
-    """(inputs, targets) of one window out of EVERY in each text; which one, goes round with the text and the turn."""
-    n = np.diff(offsets)
-    count = -(-n // (WINDOW * EVERY))
-    row = np.repeat(np.arange(len(n)), count)
-    turn_of = np.arange(len(row)) - np.repeat(np.cumsum(count) - count, count)
-    at = np.minimum((turn_of * EVERY + (row + turn) % EVERY) * WINDOW, np.maximum(n[row] - WINDOW, 0))
-    grid = at[:, None] + np.arange(WINDOW)
-    there = grid < n[row][:, None]
-    place = np.minimum(grid, n[row][:, None] - 1) + offsets[row][:, None]
-    targets = np.where(there, ids[place], -1)
-    inputs = np.where(grid > 0, ids[np.maximum(place - 1, 0)], 0)
-    return inputs, targets
+def lanes(ids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(inputs, targets), a row for each lane, of texts laid end to end, each closed by its end mark (0). Lanes are filled up with targets -1."""
+    rows = max(1, min(LANES, len(ids) // LANE))
+    width = -(-len(ids) // rows)
+    targets = np.full(rows * width, -1, np.int32)
+    targets[: len(ids)] = ids
+    inputs = np.zeros(rows * width, np.int32)
+    inputs[1 : len(ids)] = ids[:-1]
+    return inputs.reshape(rows, width), targets.reshape(rows, width)
+
+
+def learn_texts(flat: np.ndarray, power: np.ndarray, classes: int, ids: np.ndarray) -> None:
+    """Updates from every token of the texts, window by window, the states going on from one to the next."""
+    inputs, targets = lanes(ids)
+    h = None
+    for t in range(0, inputs.shape[1], WINDOW):
+        h = learn(flat, power, classes, inputs[:, t : t + WINDOW], targets[:, t : t + WINDOW], h)
 
 
 def score_texts(p: dict, ids: np.ndarray, offsets: np.ndarray) -> np.ndarray:
@@ -229,21 +254,30 @@ def score_texts(p: dict, ids: np.ndarray, offsets: np.ndarray) -> np.ndarray:
     return result
 
 
-def _sampled(rows: DataFrame, sample: int) -> DataFrame:
-    total = rows.count()
-    return rows if total <= sample else rows.where(F.pmod(F.xxhash64("text", F.lit(4)), F.lit(1 << 20)) < int((1 << 20) * sample / total))
-
+def ranked_words(train: DataFrame, most: int = 1 << 20) -> tuple[np.ndarray, np.ndarray]:
+    """The COMMON most frequent words of all training rows, as hashes, and their counts; ties by hash. Tasks add up before anything moves."""
 
-def ranked_words(train: DataFrame, sample: int = SAMPLE) -> tuple[np.ndarray, np.ndarray]:
-    """The sample's most frequent words, as hashes, and their counts; ties by hash."""
+    def merged(held):
+        h, at = np.unique(np.concatenate([x for x, _ in held]), return_inverse=True)
+        return h, np.bincount(at, np.concatenate([x for _, x in held]), len(h)).astype(np.int64)
 
     def run(batches):
+        held, size = [], 0
         for batch in batches:
             for part in sliced(batch):
-                h, n = np.unique(word_hashes(part.column(0))[0], return_counts=True)
-                yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(n.astype(np.int64))], names=["h", "n"])
-
-    counts = _sampled(train.select("text"), sample).mapInArrow(run, "h long, n long").groupBy("h").agg(F.sum("n").alias("n"))
+                held.append(np.unique(word_hashes(part.column(0))[0], return_counts=True))
+                size += len(held[-1][0])
+                if size > 2 * most:
+                    held = [merged(held)]
+                    size = len(held[0][0])
+                    if size > most:
+                        yield pa.RecordBatch.from_arrays([pa.array(held[0][0].view(np.int64)), pa.array(held[0][1])], names=["h", "n"])
+                        held, size = [], 0
+        if held:
+            h, n = merged(held)
+            yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(n)], names=["h", "n"])
+
+    counts = train.select("text").mapInArrow(run, "h long, n long").groupBy("h").agg(F.sum("n").alias("n"))
     top = counts.orderBy(F.desc("n"), "h").limit(COMMON).toArrow()
     return top.column("h").to_numpy().view(np.uint64), top.column("n").to_numpy()
 
@@ -264,45 +298,29 @@ def summed(parts: DataFrame) -> dict[int, tuple[float, np.ndarray]]:
     return {r["chunk"]: (r["n"], np.frombuffer(r["data"], np.float64)) for r in parts.collect()}
 
 
-def train_round(train: DataFrame, sent, turn: int) -> tuple[np.ndarray, np.ndarray]:
-    """(averaged weights, exact counts of common words) after one pass. sent: broadcast of (ranked words, weights, classes)."""
+def train_round(train: DataFrame, sent) -> np.ndarray:
+    """Averaged weights after one pass. sent: broadcast of (ranked words, weights, classes)."""
 
     def run(batches):
         ranked, flat, classes = sent.value
         words, flat = Words(ranked), flat.copy()
-        power, counts, seen = np.full_like(flat, 1e-2), np.zeros(words.total), 0
-        held: list = []
-
-        def flush(least):
-            nonlocal held
-            inputs, targets = (np.concatenate(x) for x in zip(*held, strict=True)) if held else (np.zeros((0, WINDOW), np.int32),) * 2
-            while len(inputs) >= least and len(inputs):
-                learn(flat, power, classes, inputs[:BATCH], targets[:BATCH])
-                inputs, targets = inputs[BATCH:], targets[BATCH:]
-            held = [(inputs, targets)]
-
+        power, seen = np.full_like(flat, 1e-2), 0
         for batch in batches:
-            for part in sliced(batch):
-                ids, _, offsets = words.texts(part.column(0))
-                counts += np.bincount(ids, minlength=words.total)
-                held.append(windows(np.where(ids < words.known, ids, 1), offsets, turn))
+            for part in sliced(batch, TOGETHER):
+                ids = np.concatenate([words.texts(x.column(0))[0] for x in sliced(part)])
+                learn_texts(flat, power, classes, np.where(ids < words.known, ids, 1))
                 seen += len(ids)
-                flush(BATCH)
-        flush(1)
         if not seen:
             return
-        chunks = [(-1 - i, counts[a : a + CHUNK]) for i, a in enumerate(range(0, len(counts), CHUNK))]
-        chunks += [(i, flat[a : a + CHUNK].astype(np.float64) * seen) for i, a in enumerate(range(0, len(flat), CHUNK))]
-        part = int(counts[:64].sum()) % SPREAD
-        for chunk, data in chunks:
-            yield pa.RecordBatch.from_arrays([pa.array([chunk], pa.int32()), pa.array([part], pa.int32()), pa.array([float(seen)]), pa.array([data.tobytes()], pa.binary())], names=["chunk", "part", "n", "data"])
+        part = seen % SPREAD
+        for i, a in enumerate(range(0, len(flat), CHUNK)):
+            data = flat[a : a + CHUNK].astype(np.float64) * seen
+            yield pa.RecordBatch.from_arrays([pa.array([i], pa.int32()), pa.array([part], pa.int32()), pa.array([float(seen)]), pa.array([data.tobytes()], pa.binary())], names=["chunk", "part", "n", "data"])
 
     total = summed(train.select("text").mapInArrow(run, "chunk int, part int, n double, data binary"))
-    ranked, flat, _ = sent.value
     if not total:
-        return flat, np.zeros(len(ranked) + 2)
-    mean = np.concatenate([total[i][1] / total[i][0] for i in sorted(k for k in total if k >= 0)])
-    return mean.astype(np.float32), np.concatenate([total[i][1] for i in sorted((k for k in total if k < 0), reverse=True)])
+        return sent.value[1]
+    return np.concatenate([total[i][1] / total[i][0] for i in sorted(total)]).astype(np.float32)
 
 
 def rare_words(docs: DataFrame, sent) -> DataFrame:
@@ -394,23 +412,24 @@ def scored(docs: DataFrame, sent) -> DataFrame:
     return docs.select("doc_id", "key", "text", (~F.col("train")).alias("held_out")).mapInArrow(run, f"doc_id {kind}, held_out boolean, key long, n_tokens long, known long, logs double, unknown long, unknown_logs double, model double")
 
 
-def score_language(docs: DataFrame, sample: int = SAMPLE) -> DataFrame:
+def score_language(docs: DataFrame) -> DataFrame:
     """(doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score) of each document."""
     context = docs.sparkSession.sparkContext
     rows = docs.select("doc_id", "text", F.xxhash64("doc_id", "text").alias("key"), (crc_remainder("doc_id", HELD_OUT) != 0).alias("train"))
     train = rows.where("train")
-    ranked, frequency = ranked_words(train, sample)
+    ranked, frequency = ranked_words(train)
+    counts = np.concatenate([[train.count(), 0], frequency]).astype(np.float64)
     known = min(len(ranked) + 2, VOCABULARY)
     classes = -(-known // CLASS)
-    first = np.concatenate([[max(1, frequency.sum() // 300), frequency[known - 2 :].sum() + frequency.sum() // 20], frequency[: known - 2]]).astype(float)
+    # what lies beyond the common words is not counted yet; a twentieth of all tokens is near enough to start from
+    first = np.concatenate([[counts[0], frequency[known - 2 :].sum() + frequency.sum() // 20], frequency[: known - 2]]).astype(float)
     flat = start(first, classes)
-    for turn in range(ROUNDS):
-        flat, counts = train_round(train, context.broadcast((ranked, flat, classes)), turn)
+    for _ in range(ROUNDS):
+        flat = train_round(train, context.broadcast((ranked, flat, classes)))
     sent = context.broadcast((ranked, flat, classes, counts))
     rare = cut(rare_words(rows, sent))
     one = rare.where("key IS NULL").first()
     rare_kinds, rare_tokens = (one["known"], one["logs"]) if one else (0, 0.0)
-    counts[1] = 0
     outside = counts[known:]
     tokens, kinds = int(counts.sum() + rare_tokens), int((counts > 0).sum() + rare_kinds)
     unknown_tokens, unknown_kinds = float(outside.sum() + rare_tokens), int((outside > 0).sum() + rare_kinds)

@@ -177,9 +177,8 @@ def test_language_model_is_a_distribution_and_learns():
     assert abs(np.exp(logs).sum() - 1) < 1e-4
     before = language_model.score_texts(p, ids, np.array([0, len(ids)]))[0]
     power = np.full_like(flat, 1e-2)
-    for turn in range(60):
-        inputs, targets = language_model.windows(np.tile(ids, 4), np.arange(5) * len(ids), turn)
-        language_model.learn(flat, power, classes, inputs, targets)
+    for _ in range(60):
+        language_model.learn_texts(flat, power, classes, np.tile(np.append(ids, 0), 4))
     after = language_model.score_texts(language_model.unpack(flat, classes), ids, np.array([0, len(ids)]))[0]
     assert after > 0.5 * before
     # scoring in windows equals one long step by step pass
@@ -191,6 +190,27 @@ def test_language_model_is_a_distribution_and_learns():
     assert abs(logs / math.log(10) - after) < 1e-2
 
 
+def test_lanes_hold_every_token_and_carry_the_state(monkeypatch):
+    monkeypatch.setattr(language_model, "LANE", 5)
+    ids = np.array([3, 4, 0, 5, 0, 6, 7, 8, 9, 2, 0, 3, 0], np.int32)
+    inputs, targets = language_model.lanes(ids)
+    assert targets.shape == (2, 7) and targets.ravel()[: len(ids)].tolist() == ids.tolist() and inputs.ravel()[1 : len(ids)].tolist() == ids[:-1].tolist()
+    # the state of the second window is the first one's last, and empty where a text begins
+    flat = language_model.start(np.ones(10), 1)
+    whole = language_model.learn(flat.copy(), np.full_like(flat, 1e9), 1, inputs, targets)
+    half = language_model.learn(flat.copy(), np.full_like(flat, 1e9), 1, inputs[:, :3], targets[:, :3])
+    assert np.allclose(language_model.learn(flat.copy(), np.full_like(flat, 1e9), 1, inputs[:, 3:], targets[:, 3:], half), whole, atol=1e-4)
+
+
+def test_word_numbers():
+    rng = np.random.default_rng(3)
+    ranked = np.unique(rng.integers(0, 1 << 63, 3_000, dtype=np.uint64) * np.uint64(2))
+    ranked = np.concatenate([ranked, ranked[:50] + np.uint64(1)])  # the last share their slots with the first
+    words = language_model.Words(ranked)
+    assert words.of(ranked).tolist() == list(range(2, len(ranked) + 2))
+    assert set(words.of(ranked[100:] + np.uint64(2)).tolist()) == {1} and language_model.Words(ranked[:0]).of(ranked[:2]).tolist() == [1, 1]
+
+
 def test_gradient_agrees_with_differences():
     classes, rng = 1, np.random.default_rng(2)
     flat = language_model.start(np.ones(10), classes) + rng.standard_normal(language_model.start(np.ones(10), classes).shape).astype(np.float32) * 0.2
@@ -200,7 +220,7 @@ def test_gradient_agrees_with_differences():
     def loss(f):
         p, h, total = language_model.unpack(f.astype(np.float32), classes), np.zeros((3, language_model.HIDDEN), np.float32), 0.0
         for t in range(5):
-            h = language_model.step(p, inputs[:, t], h)
+            h = language_model.step(p, inputs[:, t], h * (inputs[:, t] != 0)[:, None])
             total -= language_model.predict(p, h, targets[:, t]).sum()
         return float(total)
 
