@@ -6,7 +6,7 @@
 
 Positions are a + i * b modulo the filter's size from the two portable bases; k = round(ln 2 * bits / keys entered). A
 query is right only if the candidates are exactly the key's set. Filters are rows (filter, pos) of set bits; a probe is an
-equi-join on them, with no driver copy, so they may have any size.
+equi-join on them, with no driver copy, so they may be larger than a task; a filter of more than 2**31 - 1 bits is refused, as the first position is a number below that.
 """
 
 from __future__ import annotations
@@ -46,6 +46,8 @@ def shape(method: str, m: int, s: int, bits_per_key: float) -> tuple[int, int]:
 def bits(keyed: DataFrame, method: str, m: int, s: int, bits_per_key: float) -> DataFrame:
     """(filter, pos) of set bits."""
     size, k = shape(method, m, s, bits_per_key)
+    if size > hashing.PRIME:
+        raise ValueError("a filter of more than 2**31 - 1 bits: deal the keys to several filters")
     w = code_bits(s)
     if method == "set":
         return positions(keyed, size, k, "set_id").select(F.col("set_id").alias("filter"), "pos").distinct()

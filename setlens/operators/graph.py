@@ -6,15 +6,21 @@ and ends when a round changes nothing.
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from setlens.functions import hashing
+from setlens.operators import kernel
+from setlens.plans.sizing import SHARD_KEYS
 from setlens.sources.tables import cut
 
 
 def scatter(keyed: DataFrame, n: Column | int, seed: int = 0, portable: bool = True, positive: str = "set_id = 1") -> DataFrame:
     """(key, h1, h2, positive): each key's two nodes below n and the sign of its edge. A projection; nothing moves."""
+    if isinstance(n, int) and n > hashing.PRIME:
+        raise ValueError("a graph of more than 2**31 - 1 nodes must be dealt to shards: the first node is a number below that")
     size = F.lit(n).cast("long") if isinstance(n, int) else n
     h1, h2 = hashing.nodes(hashing.base(F.col("key"), "0", portable), hashing.base(F.col("key"), "1", portable), size, seed)
     return keyed.select("key", h1.alias("h1"), h2.alias("h2"), F.expr(positive).alias("positive"))
@@ -33,9 +39,28 @@ def degrees(edges: DataFrame) -> DataFrame:
     return both_ways(edges, "h1", "h2", "positive").groupBy(F.col("a").alias("node")).agg(F.count_if("positive").alias("positive_degree"), F.count_if(~F.col("positive")).alias("negative_degree"))
 
 
-def contract_negative(edges: DataFrame) -> DataFrame:
-    """(node, root): nodes at negative edges with the least node of their component; any other node is its own root."""
-    both = cut(both_ways(edges.where("NOT positive"), "h1", "h2").distinct())
+def contract_in_a_task(pairs: DataFrame) -> DataFrame:
+    """(node, root) of pairs (a, b) that fit a task."""
+
+    def run(batches):
+        rows = [(b.column(0).to_numpy(), b.column(1).to_numpy()) for b in batches]
+        if rows:
+            a, b = (np.concatenate(x) for x in zip(*rows, strict=True))
+            nodes, at = np.unique(np.concatenate([a, b]), return_inverse=True)
+            root = kernel.contract(len(nodes), at[: len(a)], at[len(a) :])
+            yield pa.RecordBatch.from_arrays([pa.array(nodes), pa.array(nodes[root])], names=["node", "root"])
+
+    return pairs.repartition(1).mapInArrow(run, "node long, root long")
+
+
+def contract_negative(edges: DataFrame, fits: int = SHARD_KEYS) -> DataFrame:
+    """(node, root): nodes at negative edges with the least node of their component; any other node is its own root.
+
+    Up to `fits` negative edges, counted first, are contracted in one task as a shard's are; more go round by round over the cluster."""
+    pairs = cut(edges.where("NOT positive").select(F.col("h1").cast("long").alias("a"), F.col("h2").cast("long").alias("b")).distinct())
+    if pairs.count() <= fits:
+        return cut(contract_in_a_task(pairs))
+    both = cut(both_ways(pairs, "a", "b").distinct())
     roots = cut(both.groupBy("a").agg(F.min("b").alias("b")).select(F.col("a").alias("node"), F.least("a", "b").alias("root")))
     while True:
         near = both.join(roots.withColumnRenamed("node", "b"), "b").groupBy(F.col("a").alias("node")).agg(F.min("root").alias("near"))
@@ -95,20 +120,46 @@ def component_sizes(simple: DataFrame) -> DataFrame:
     return contract_negative(as_edges).groupBy("root").agg(F.count(F.lit(1)).alias("size")).groupBy("size").agg(F.count(F.lit(1)).alias("components"))
 
 
-def colour_rounds(peeled: DataFrame, simple: DataFrame) -> DataFrame:
-    """(node, colour) of peeled nodes, last round first; within a round a node waits for neighbours of lower (hash, id)."""
+def core_colours(core: DataFrame, small: int = kernel.SMALL_CORE) -> DataFrame | None:
+    """(node, colour) of what peeling leaves, each connected part of up to `small` nodes coloured exactly in a task; None if one is larger or has no colouring."""
+    roots = contract_negative(core.select(F.col("a").alias("h1"), F.col("b").alias("h2"), F.lit(False).alias("positive")))
+    if roots.groupBy("root").agg(F.count(F.lit(1)).alias("size")).where(F.col("size") > small).limit(1).count():
+        return None
+
+    def colour(keys, table):
+        pairs = list(zip(table.column("a").to_pylist(), table.column("b").to_pylist(), strict=True))
+        near: dict = {}
+        for x, y in pairs:
+            near.setdefault(x, set()).add(y)
+            near.setdefault(y, set()).add(x)
+        found = kernel.colour_exactly(sorted(near), near)
+        # a part without a colouring is told by a null
+        rows = [(x, found[x]) for x in sorted(near)] if found else [(keys[0].as_py(), None)]
+        return pa.table([pa.array([r[0] for r in rows], pa.int64()), pa.array([r[1] for r in rows], pa.int32())], names=["node", "colour"])
+
+    parts = core.select(F.col("a").cast("long").alias("a"), F.col("b").cast("long").alias("b")).join(roots.select(F.col("node").alias("a"), "root"), "a")
+    out = cut(parts.groupBy("root").applyInArrow(colour, "node long, colour int"))
+    return None if out.where("colour IS NULL").limit(1).count() else out
+
+
+def colour_rounds(peeled: DataFrame, simple: DataFrame, fixed: DataFrame | None = None) -> DataFrame:
+    """(node, colour) of peeled nodes, last round first; within a round a node waits for neighbours of lower (hash, id). fixed: (node, colour) of the core,
+    which comes before all and is among the result."""
     order = F.struct((-F.col("round")).alias("late"), F.xxhash64("node").alias("turn"), F.col("node"))
     ranked = cut(peeled.select("node", order.alias("rank")))
     near = both_ways(simple, "a", "b").join(ranked.select(F.col("node").alias("a"), F.col("rank").alias("mine")), "a").join(ranked.select(F.col("node").alias("b"), F.col("rank").alias("other")), "b")
     # a node's colour waits for its neighbours that come before it
-    before = cut(near.where(F.col("other") < F.col("mine")).select("a", "b"))
-    done, waiting = None, ranked.select("node")
+    before = near.where(F.col("other") < F.col("mine")).select("a", "b")
+    if fixed is not None:
+        before = before.unionAll(both_ways(simple, "a", "b").join(fixed.select(F.col("node").alias("b")), "b").join(ranked.select(F.col("node").alias("a")), "a").select("a", "b"))
+    before = cut(before)
+    done, waiting = fixed, ranked.select("node")
     while True:
         if done is None:
             ready = waiting.join(before.select(F.col("a").alias("node")).distinct(), "node", "left_anti").select("node", F.lit(0).alias("colour"))
         else:
             seen = before.join(done.select(F.col("node").alias("b"), "colour"), "b", "left").groupBy(F.col("a").alias("node")).agg(F.count_if(F.col("colour").isNull()).alias("open"), F.expr("bit_or(coalesce(shiftleft(1, colour), 0))").alias("used"))
-            ready = waiting.join(seen.where("open = 0"), "node").select("node", F.expr("case when used & 1 = 0 then 0 when used & 2 = 0 then 1 when used & 4 = 0 then 2 else 3 end").alias("colour"))
+            ready = waiting.join(seen, "node", "left").where("coalesce(open, 0) = 0").select("node", F.expr("case when coalesce(used, 0) = 0 then 0 when used & 1 = 0 then 0 when used & 2 = 0 then 1 when used & 4 = 0 then 2 else 3 end").alias("colour"))
         ready = cut(ready)
         if not ready.limit(1).count():
             break
@@ -118,13 +169,14 @@ def colour_rounds(peeled: DataFrame, simple: DataFrame) -> DataFrame:
 
 
 def build_globally(edges: DataFrame, n: int) -> tuple[DataFrame, DataFrame, DataFrame] | None:
-    """(node colours: node, colour; roots; collided keys) of one graph over the cluster, or None if a 4-core is left."""
+    """(node colours: node, colour; roots; collided keys) of one graph over the cluster, or None if a 4-core is left that is too large or has no colouring."""
     roots = contract_negative(edges)
     simple = cut(simple_edges(edges, roots))
     peeled, core, _ = peel(simple)
-    if core.limit(1).count():
+    fixed = core_colours(core) if core.limit(1).count() else None
+    if fixed is None and core.limit(1).count():
         return None
-    colours = colour_rounds(peeled, simple)
+    colours = colour_rounds(peeled, simple, fixed)
     nodes = edges.sparkSession.range(n).select(F.col("id").alias("node")).join(roots, "node", "left").select("node", F.coalesce("root", "node").alias("root"))
     named = nodes.join(colours.select(F.col("node").alias("root"), "colour"), "root", "left").select("node", F.coalesce("colour", F.lit(0)).alias("colour"))
     return named, roots, collisions(edges, roots)

@@ -136,10 +136,10 @@ class PairColourIndex:
         return 8 * (self.rows.agg(F.coalesce(F.sum(F.size("words")), F.lit(0))).first()[0])
 
     def ask(self, probes: DataFrame, broadcast: bool | None = None, exact: bool = False) -> DataFrame:
-        """probes (with a column key) and answer: the set id, or null for a code that no set has.
+        """probes (with a column key) and answer: the set id, or null for a code that no set has and for a shard that has no key.
 
         The words stay in the JVM: a probe meets its shard by a join, broadcast if the words are within
-        BROADCAST_BYTES and shuffled by shard else, and reads its cells by index."""
+        BROADCAST_BYTES and shuffled by shard else (a shard with hot keys is split by the planner's skew join), and reads its cells by index."""
         index = self.rows.select("shard", "n", "seed", "flip", "words", *(["stash"] if exact else []))
         index = index.withColumnRenamed("shard", "shard_of")
         small = self.bytes() <= BROADCAST_BYTES if broadcast is None else broadcast
@@ -147,7 +147,7 @@ class PairColourIndex:
         b1, b2 = hashing.base(F.col("key"), "0", self.portable), hashing.base(F.col("key"), "1", self.portable)
         shard = F.pmod(hashing.h60(F.concat("key", F.lit("|s"))) if self.portable else F.xxhash64("key", F.lit("s")), F.lit(self.shards)).cast("int")
         asked = probes.withColumn("_shard", shard).withColumn("_b1", b1).withColumn("_b2", b2)
-        joined = asked.join(F.broadcast(index) if small else index, F.col("_shard") == F.col("shard_of"))
+        joined = asked.join(F.broadcast(index) if small else index, F.col("_shard") == F.col("shard_of"), "left")
         u = v = None
         for seed in seeds:
             a, b = hashing.nodes(F.col("_b1"), F.col("_b2"), F.col("n"), seed)
@@ -177,6 +177,13 @@ class PairColourIndex:
             bit = [f"if({cell.format('_u', j)} != {cell.format('_v', j)}, {1 << (w - 1 - j)}L, 0L)" for j in range(w)]
         return F.expr(" + ".join(bit))
 
+    def plane_stats(self) -> DataFrame:
+        """(shard, plane, complemented, cells, bits_per_key): what each plane takes; a ladder's planes share one row of cells."""
+        size = F.col("n") + (self.w - 1) if self.layout == "ladder" else F.col("n")
+        share = size / (self.w if self.layout == "ladder" else 1)
+        rows = self.rows.withColumn("plane", F.explode(F.sequence(F.lit(0), F.lit(self.w - 1))))
+        return rows.select("shard", "plane", F.expr(f"shiftright(flip, {self.w - 1} - plane) & 1 = 1").alias("complemented"), size.alias("cells"), (share * 2 / F.col("keys")).alias("bits_per_key"))
+
     def cells(self) -> DataFrame:
         """(shard, plane, node, colour) of every cell; the ladder has one plane."""
         w = self.w
@@ -207,9 +214,9 @@ class PairColourIndex:
     # --- figures -------------------------------------------------------------
 
     def figures(self) -> DataFrame:
-        """One row: keys, bits a key (cells only), collisions, attempts, peel rounds, stash rows."""
+        """One row: keys, bits a key (cells only), collisions, attempts, peel rounds, stash rows, and the bytes besides the cells (stash and shard rows)."""
         cells = F.sum((F.col("n") + (F.lit(self.w - 1) if self.layout == "ladder" else F.lit(0))) * (1 if self.layout == "ladder" else self.w))
-        return self.rows.agg(F.sum("keys").alias("keys"), (cells * 2 / F.sum("keys")).alias("bits_per_key"), F.sum("collisions").alias("collisions"), F.max("attempts").cast("int").alias("attempts"), F.max("peel_rounds").alias("peel_rounds"), F.sum(F.size("stash")).alias("stash_rows"))
+        return self.rows.agg(F.sum("keys").alias("keys"), (cells * 2 / F.sum("keys")).alias("bits_per_key"), F.sum("collisions").alias("collisions"), F.max("attempts").cast("int").alias("attempts"), F.max("peel_rounds").alias("peel_rounds"), F.sum(F.size("stash")).alias("stash_rows"), F.sum(F.expr("aggregate(stash, 0L, (x, s) -> x + octet_length(s.key) + 4)") + 40).alias("overhead_bytes"))
 
     # --- storage -------------------------------------------------------------
 

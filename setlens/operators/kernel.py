@@ -264,6 +264,15 @@ class LiveGraph:
             # a component may fall apart; the colours stay as they are and stay right
             self.rebuild_structure()
 
+    def delete_many(self, keys) -> None:
+        """As delete, with one look at the components for all of them."""
+        gone = [self.edges.pop(k) for k in keys]
+        if all(positive for _, _, positive in gone):
+            for u, v, _ in gone:
+                self._join(int(self.root[u]), int(self.root[v]), -1)
+        else:
+            self.rebuild_structure()
+
     def migrate(self, key, positive: bool) -> None:
         u, v, was = self.edges[key]
         if bool(was) != positive:

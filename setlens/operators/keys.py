@@ -39,10 +39,10 @@ def set_dictionary(labelled: DataFrame) -> DataFrame:
 
 
 def normalise_sets(df: DataFrame, columns: list[str], label: str) -> tuple[DataFrame, DataFrame]:
-    """(keyed: key, set_id; dictionary)."""
+    """(keyed: key, set_id; dictionary). The dictionary is broadcast if the planner finds it small: sets may be as many as hosts or users."""
     labelled = labelled_keys(df, columns, label)
     names = set_dictionary(labelled)
-    keyed = labelled.join(F.broadcast(names.select("label", "set_id")), labelled["label"].eqNullSafe(names["label"])).select("key", "set_id")
+    keyed = labelled.join(names.select("label", "set_id"), labelled["label"].eqNullSafe(names["label"])).select("key", "set_id")
     return keyed, names
 
 

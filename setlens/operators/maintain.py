@@ -2,7 +2,7 @@
 
 The live state is a table of edges (shard, key, b1, b2, code) beside the index's shard rows. A batch of operations is routed by shard;
 only shards that it names are touched, their colours repaired in growing neighbourhoods, and a shard whose repair fails is built anew
-with the next seeds. Two sets only: more sets are one such index a plane.
+with the next seeds. Every layout is kept: a plane's bits are a graph each, a ladder's windows one graph, and a key's operation goes to all its edges.
 """
 
 from __future__ import annotations
@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from setlens.operators import kernel
-from setlens.operators.index import MOST_ATTEMPTS, SHARD_SCHEMA, PairColourIndex, colour_shard, sharded
+from setlens.operators.index import MOST_ATTEMPTS, SHARD_SCHEMA, PairColourIndex, colour_shard, majority_mask, per_word, sharded
 from setlens.plans import sizing
 
 STATE = SHARD_SCHEMA + ", touched long, rebuilt int"
@@ -31,63 +31,145 @@ def next_members(keyed: DataFrame, operations: DataFrame) -> DataFrame:
     return merged.where("op IS NULL OR op <> 'delete'").select("key", F.coalesce("new_id", "set_id").alias("set_id"))
 
 
+def planes_of(layout: str, n: int, w: int, words: np.ndarray) -> list[np.ndarray]:
+    """The colours of each graph: one a plane, or the ladder's one."""
+    if layout == "ladder":
+        return [kernel.unpack(words, n + w - 1)]
+    if layout == "interleaved":
+        fields = kernel.unpack(words, n, per_word(w), 2 * w)
+        return [(fields >> (2 * j)) & 3 for j in range(w)]
+    size = -(-n // 32)
+    return [kernel.unpack(words[j * size : (j + 1) * size], n) for j in range(w)]
+
+
+def words_of(layout: str, n: int, w: int, planes: list[np.ndarray]) -> np.ndarray:
+    if layout == "interleaved":
+        fields = np.zeros(n, np.int64)
+        for j, c in enumerate(planes):
+            fields |= c.astype(np.int64) << (2 * j)
+        return kernel.pack(fields, per_word(w), 2 * w)
+    return np.concatenate([kernel.pack(c) for c in planes])
+
+
+def codes_read(layout: str, w: int, planes: list[np.ndarray], u: np.ndarray, v: np.ndarray) -> np.ndarray:
+    """The codes that the cells spell for edges between u and v."""
+    out = np.zeros(len(u), np.int64)
+    for j in range(w):
+        cells, by = (planes[0], j) if layout == "ladder" else (planes[j], 0)
+        out |= (cells[u + by] != cells[v + by]).astype(np.int64) << (w - 1 - j)
+    return out
+
+
+class LiveShard:
+    """A shard's graphs, kept in step: an operation on a key changes the edges of the planes whose bit it changes."""
+
+    def __init__(self, layout: str, n: int, w: int, planes: list[np.ndarray], u: np.ndarray, v: np.ndarray, code: np.ndarray, small: int):
+        self.layout, self.w, self.u, self.v = layout, w, u, v
+        self.code = {int(i): int(code[i]) for i in np.flatnonzero(code >= 0)}
+        edges: list[dict] = [{} for _ in planes]
+        for i, c in self.code.items():
+            for j in range(w):
+                edges[self._graph(j)][self._edge(i, j)] = (*self._ends(i, j), c >> (w - 1 - j) & 1)
+        self.graphs = [kernel.LiveGraph(len(p), e, p, small) for p, e in zip(planes, edges, strict=True)]
+
+    def _graph(self, j: int) -> int:
+        return 0 if self.layout == "ladder" else j
+
+    def _edge(self, i: int, j: int):
+        return (i, j) if self.layout == "ladder" else i
+
+    def _ends(self, i: int, j: int) -> tuple[int, int]:
+        by = j if self.layout == "ladder" else 0
+        return int(self.u[i]) + by, int(self.v[i]) + by
+
+    def apply(self, changes: dict[int, int | None]) -> None:
+        """changes: the code of a key by its place, or None if it goes. All edges that go, go at once; then come the new ones."""
+        gone: list[list] = [[] for _ in self.graphs]
+        fresh = []
+        for i, code in sorted(changes.items()):
+            was = self.code.pop(i, None)
+            for j in range(self.w):
+                bit = self.w - 1 - j
+                same = was is not None and code is not None and (was ^ code) >> bit & 1 == 0
+                if was is not None and not same:
+                    gone[self._graph(j)].append(self._edge(i, j))
+                if code is not None and not same:
+                    fresh.append((self._graph(j), self._edge(i, j), *self._ends(i, j), bool(code >> bit & 1)))
+            if code is not None:
+                self.code[i] = code
+        for graph, keys in zip(self.graphs, gone, strict=True):
+            if keys:
+                graph.delete_many(keys)
+        for g, *edge in fresh:
+            self.graphs[g].insert(*edge)
+
+    @property
+    def touched(self) -> int:
+        return sum(g.touched for g in self.graphs)
+
+    @property
+    def failed(self) -> bool:
+        return any(g.failed for g in self.graphs)
+
+
 def apply_operations(index: PairColourIndex, keyed: DataFrame, operations: DataFrame, rho: float = sizing.RHO, small: int = kernel.SMALL_CORE) -> PairColourIndex:
-    """The index after the operations; its rows also have touched (nodes open to recolouring) and rebuilt (1 if the shard was built anew)."""
-    if index.w != 1:
-        raise ValueError("operations apply to a two-set index")
+    """The index after the operations; its rows also have touched (nodes open to recolouring) and rebuilt (1 if the shard was built anew, as one is that had no key)."""
+    layout, w = index.layout, index.w
+    edges_a_key = w if layout == "ladder" else 1
     old = sharded(keyed, index.shards, index.portable).withColumn("op", F.lit(None).cast("string"))
     new = sharded(operations.select("key", F.coalesce("set_id", F.lit(0)).alias("set_id"), "op").select("key", "set_id"), index.shards, index.portable)
     new = new.join(operations.select("key", "op"), "key").select("shard", "b1", "b2", "code", "key", "op")
     touched = new.select("shard").distinct()
-    edges = old.join(F.broadcast(touched), "shard").unionByName(new)
-    rows = index.rows.join(F.broadcast(touched), "shard")
+    edges = old.join(touched, "shard").unionByName(new)
+    rows = index.rows.join(touched, "shard")
 
     def update(keys, left, right):
-        state = {c: left.column(c)[0].as_py() for c in ("n", "seed", "flip", "attempts", "peel_rounds")}
+        there = left.num_rows > 0
+        state = {c: left.column(c)[0].as_py() for c in ("n", "seed", "flip", "attempts", "peel_rounds")} if there else {"n": 2, "seed": 0, "flip": 0, "attempts": 1, "peel_rounds": 0}
         n, flip = state["n"], state["flip"]
-        table = {c: right.column(c).to_pylist() for c in ("b1", "b2", "code", "key", "op")}
-        u, v = kernel.seeded_nodes(np.array(table["b1"], np.int64), np.array(table["b2"], np.int64), n, state["seed"])
-        members, pending = {}, []
-        for i, (key, code, op) in enumerate(zip(table["key"], table["code"], table["op"], strict=True)):
-            if op is None:
-                members[key] = (int(u[i]), int(v[i]), code ^ flip, i)
-            else:
-                pending.append((key, op, code, i))
-        colour = kernel.unpack(np.array(left.column("words")[0].as_py(), np.int64), n)
-        graph = kernel.LiveGraph(n, {k: x[:3] for k, x in members.items()}, colour, small)
-        for key, op, code, i in sorted(pending, key=lambda x: x[0]):
-            if op == "delete":
-                if key in graph.edges:
-                    graph.delete(key)
-                    members.pop(key)
-            elif key in graph.edges:
-                graph.migrate(key, bool(code ^ flip))
-                members[key] = (int(u[i]), int(v[i]), code ^ flip, i)
-            else:
-                graph.insert(key, int(u[i]), int(v[i]), bool(code ^ flip))
-                members[key] = (int(u[i]), int(v[i]), code ^ flip, i)
-        places = np.array([x[3] for x in members.values()], np.int64)
-        wanted = np.array([x[2] for x in members.values()], np.int64)
-        rebuilt, words = 0, kernel.pack(graph.colour)
-        if graph.failed or sizing.nodes_for(len(members), 1.05) > n:
-            b1, b2 = (np.array(table[c], np.int64)[places] for c in ("b1", "b2"))
-            n = max(n, sizing.nodes_for(len(members), rho))
-            got = colour_shard("planes", n, 1, b1, b2, wanted, small, MOST_ATTEMPTS, state["seed"] + 1)
+        b1, b2, code = (right.column(c).to_numpy().astype(np.int64) for c in ("b1", "b2", "code"))
+        name, op = right.column("key").to_pylist(), right.column("op").to_pylist()
+        # a key's place is that of its first row; its operation comes in a row of its own
+        place: dict = {}
+        for i in sorted(range(len(name)), key=lambda i: op[i] is not None):
+            place.setdefault(name[i], i)
+        member = np.array([x is None for x in op], bool)
+        changes = {place[name[i]]: None if op[i] == "delete" else int(code[i]) ^ flip for i in range(len(name)) if op[i] is not None}
+        present = np.where(member, code ^ flip, -1)
+        touched_nodes, failed = 0, True
+        if there:
+            u, v = kernel.seeded_nodes(b1, b2, n, state["seed"])
+            live = LiveShard(layout, n, w, planes_of(layout, n, w, np.array(left.column("words")[0].as_py(), np.int64)), u, v, present, small)
+            live.apply(changes)
+            touched_nodes, failed, final = live.touched, live.failed, live.code
+            planes = [g.colour for g in live.graphs]
+        else:
+            final = {i: c for i, c in changes.items() if c is not None}
+        at = np.array(sorted(final), np.int64)
+        wanted = np.array([final[i] for i in at.tolist()], np.int64)
+        rebuilt = int(failed or sizing.nodes_for(len(at) * edges_a_key, 1.05) > n)
+        if rebuilt:
+            n = max(n, sizing.nodes_for(len(at) * edges_a_key, rho))
+            plain = wanted ^ flip
+            flip = majority_mask(plain, w)
+            wanted = plain ^ flip
+            got = colour_shard(layout, n, w, b1[at], b2[at], wanted, small, MOST_ATTEMPTS, state["seed"] + int(there))
             if got is None:
                 raise ValueError(f"shard {keys[0].as_py()}: no colouring after a failed repair")
             words, state["seed"], state["attempts"], _, state["peel_rounds"] = got
-            u, v = kernel.seeded_nodes(np.array(table["b1"], np.int64), np.array(table["b2"], np.int64), n, state["seed"])
-            rebuilt = 1
-        cells = kernel.unpack(words, n)
-        wrong = (cells[u[places]] != cells[v[places]]) != (wanted == 1) if len(places) else np.zeros(0, bool)
-        stash = [{"key": k, "code": int(c ^ flip)} for k, c, bad in zip(members, wanted, wrong, strict=True) if bad]
-        values = [keys[0].as_py(), n, 1, "planes", state["seed"], state["attempts"], len(members), flip, words.tolist(), len(stash), state["peel_rounds"], stash, graph.touched, rebuilt]
+            planes = planes_of(layout, n, w, words)
+        else:
+            words = words_of(layout, n, w, planes)
+        u, v = kernel.seeded_nodes(b1[at], b2[at], n, state["seed"])
+        wrong = codes_read(layout, w, planes, u, v) != wanted
+        stash = [{"key": name[i], "code": int(c) ^ flip} for i, c in zip(at[wrong].tolist(), wanted[wrong].tolist(), strict=True)]
+        values = [keys[0].as_py(), n, w, layout, state["seed"], state["attempts"], len(at), flip, words.tolist(), len(stash), state["peel_rounds"], stash, touched_nodes, rebuilt]
         kinds = [pa.int32(), pa.int64(), pa.int32(), pa.string(), pa.int32(), pa.int32(), pa.int64(), pa.int32(), pa.list_(pa.int64()), pa.int64(), pa.int32(), pa.list_(pa.struct([("key", pa.string()), ("code", pa.int32())])), pa.int64(), pa.int32()]
         names = [c.split()[0] for c in SHARD_SCHEMA.split(", ")] + ["touched", "rebuilt"]
         return pa.table([pa.array([x], k) for x, k in zip(values, kinds, strict=True)], names=names)
 
     fresh = rows.groupBy("shard").cogroup(edges.groupBy("shard")).applyInArrow(update, STATE)
-    same = index.rows.join(F.broadcast(touched), "shard", "left_anti")
+    same = index.rows.join(touched, "shard", "left_anti")
     if "touched" not in same.columns:
         same = same.withColumn("touched", F.lit(0).cast("long")).withColumn("rebuilt", F.lit(0))
     return PairColourIndex(same.select(*fresh.columns).unionByName(fresh), index.layout, index.sets, index.w, index.shards, index.portable)

@@ -4,14 +4,13 @@ Most are one statement that both engines read; where the dialects differ, or the
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from setlens.functions.hashing import bucket, sql_bucket
-from setlens.sources.tables import table
+from setlens.sources.tables import shared_folder, table
 
 QUERIES, ORACLES = {}, {}
 
@@ -93,6 +92,6 @@ for _format in ("csv", "json", "orc"):
     def round_trip(spark, sf, kind=_format):
         """Written and read again with a stated schema."""
         rows = table(spark, sf, "nation").select("n_nationkey", "n_name", "n_regionkey")
-        path = f"{spark.conf.get('spark.checkpoint.dir', None) or tempfile.mkdtemp()}/{kind}-{uuid.uuid4().hex}"
+        path = f"{shared_folder(spark)}/{kind}-{uuid.uuid4().hex}"
         rows.write.format(kind).save(path)
         return spark.read.schema(rows.schema).format(kind).load(path)

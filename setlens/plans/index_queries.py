@@ -30,7 +30,7 @@ def query(name, sql=None):
 
 
 def pair_index(keyed, **more):
-    return PairColourIndex.build(keyed, 2, shards=1, **more).kept()
+    return PairColourIndex.build(keyed, 2, **more).kept()
 
 
 def answered(keyed, index, **how):
@@ -71,7 +71,7 @@ def exact(spark, sf):
 
 def many_answers(spark, sf, universe, layout):
     keyed, names = U.many(spark, sf, universe)
-    index = PairColourIndex.build(keyed, names.count(), layout, shards=1).kept()
+    index = PairColourIndex.build(keyed, names.count(), layout).kept()
     return answered(keyed, index, exact=True)
 
 
@@ -152,8 +152,39 @@ for _kind, _sql in OPS.items():
     query(f"after_{_kind}", f"WITH {U.sql_pair('orders')} SELECT key, {_sql}")(_after)
 
 
+TENTH = hashing.sql_bucket("key", "op", 10)
+MANY_OPS = {
+    "insert": "set_id AS true_id, set_id AS answered_id FROM keyed",
+    "delete": f"set_id AS true_id, set_id AS answered_id FROM keyed WHERE {TENTH} > 0",
+    "migrate": f"new_id AS true_id, new_id AS answered_id FROM (SELECT key, CAST(CASE WHEN {TENTH} = 0 THEN (set_id + 1) % (SELECT count(DISTINCT set_id) FROM keyed) ELSE set_id END AS INT) AS new_id FROM keyed)",
+}
+
+
+def many_operations(spark, sf, universe, kind):
+    """(universe before, operations, number of sets): a tenth of the keys each; a migrating key goes to the next set."""
+    keyed, names = U.many(spark, sf, universe)
+    sets = names.count()
+    keyed = cut(keyed.withColumn("b", hashing.bucket(F.col("key"), "op", 10)))
+    if kind == "insert":
+        return keyed.where("b > 0").drop("b"), keyed.where("b = 0").select("key", F.lit("insert").alias("op"), "set_id"), sets
+    new = F.pmod(F.col("set_id") + 1, F.lit(sets)).cast("int").alias("set_id") if kind == "migrate" else F.col("set_id")
+    return keyed.drop("b"), keyed.where("b = 0").select("key", F.lit(kind).alias("op"), new), sets
+
+
+for _u, _layout in (("customer", "ladder"), ("documents", "planes"), ("part", "interleaved")):
+    for _kind, _sql in MANY_OPS.items():
+
+        def _after_many(spark, sf, universe=_u, layout=_layout, kind=_kind):
+            before, ops, sets = many_operations(spark, sf, universe, kind)
+            index = PairColourIndex.build(before, sets, layout, rho=1.8).kept()
+            index = maintain.apply_operations(index, before, ops, rho=1.8).kept()
+            return answered(maintain.next_members(before, ops), index, exact=True)
+
+        query(f"after_{_kind}_{_u}", f"WITH {U.sql_many(_u)} SELECT key, {_sql}")(_after_many)
+
+
 @query("repair_profile")
-def repair_profile(spark, sf, batches=5):
+def repair_profile(spark, sf, batches=20):
     """Touched nodes by load: orders go in batch by batch into an index sized for all of them."""
     keyed = U.pair(spark, sf, "orders").withColumn("b", hashing.bucket(F.col("key"), "batch", batches))
     out = []
@@ -177,7 +208,7 @@ def revenue(spark, sf):
 @query("lookup_join_nation", "SELECT CAST(c_nationkey AS VARCHAR) AS label, count(*) AS orders FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY 1")
 def nation_lookup(spark, sf):
     keyed, names = U.many(spark, sf, "customer")
-    index = PairColourIndex.build(keyed, names.count(), "ladder", shards=1, rho=1.6).kept()
+    index = PairColourIndex.build(keyed, names.count(), "ladder", rho=1.6).kept()
     return lookup_join(table(spark, sf, "orders").select("o_custkey"), index, F.col("o_custkey").cast("string"), names).groupBy("label").agg(F.count(F.lit(1)).alias("orders"))
 
 
@@ -185,10 +216,10 @@ def nation_lookup(spark, sf):
 def error_counts(spark, sf):
     """(method, sets, keys, bits_per_key, errors): the index against the Blooms at 2.5 times its memory."""
     out = None
-    for sets in (2, 4, 16):
+    for sets in (2, 4, 8, 16):
         keyed = cut(U.pair(spark, sf, "orders").select("key", hashing.bucket(F.col("key"), "set", sets).cast("int").alias("set_id")))
         m, w = keyed.count(), code_bits(sets)
-        index = PairColourIndex.build(keyed, sets, "ladder", shards=1).kept()
+        index = PairColourIndex.build(keyed, sets, "ladder").kept()
         rows = [index.ask(keyed).agg(F.count_if(~F.col("answer").eqNullSafe(F.col("set_id"))).alias("errors")).select(F.lit("index").alias("method"), F.lit(2 * RHO * w).alias("bits_per_key"), "errors")]
         budget = 2.5 * 2.2 * w
         for method in ("set", "code", "offset"):
@@ -225,5 +256,5 @@ def after_log(spark, sf):
     first, second = log.where(F.col("event_id") <= middle), log.where(F.col("event_id") > middle)
     base = cut(maintain.fold_operations(first).where("op <> 'delete'").select("key", "set_id"))
     ops = cut(maintain.fold_operations(second).select("key", "op", F.greatest("set_id", F.lit(0)).alias("set_id")))
-    index = maintain.apply_operations(PairColourIndex.build(base, 2, shards=1, rho=2.0).kept(), base, ops, rho=2.0).kept()
+    index = maintain.apply_operations(PairColourIndex.build(base, 2, rho=2.0).kept(), base, ops, rho=2.0).kept()
     return answered(maintain.next_members(base, ops), index, exact=True)

@@ -69,7 +69,7 @@ for _name, _points in (("collisions_by_rho", RHOS), ("collisions_by_share", SHAR
 @query("theory_fit")
 def theory_fit(spark, sf):
     """Observed means over seeds beside the expectations."""
-    seen = orders_grid(spark, sf, [(r, 0.5, s) for r, _ in RHOS for s in range(8)])
+    seen = orders_grid(spark, sf, [(r, 0.5, s) for r, _ in RHOS for s in range(30)])
     means = seen.groupBy("rho").agg(F.avg("collisions").alias("observed"), F.avg((F.col("collisions") == 0).cast("double")).alias("observed_clear"), F.first("n").alias("n"), F.first("positive").alias("p"), F.first("keys").alias("m"))
     q = F.col("m") - F.col("p")
     bound = 2 * F.col("p") * q / ((F.col("n") - 1) * (F.col("n") - 2 * q))

@@ -62,6 +62,47 @@ def test_upkeep(spark):
     assert errors(index, maintain.next_members(before, ops), exact=True) == 0
 
 
+@pytest.mark.parametrize(("layout", "sets"), [("planes", 5), ("interleaved", 4), ("ladder", 16)])
+def test_upkeep_of_many_sets(spark, layout, sets):
+    keyed = synthetic_keys(spark, 900, sets)
+    keyed = spark.createDataFrame(sorted(map(tuple, keyed.collect())), keyed.schema)
+    before, later = keyed.limit(600), keyed.join(keyed.limit(600), "key", "left_anti")
+    move = before.limit(80).select("key", F.lit("migrate").alias("op"), F.expr(f"cast((set_id + 1) % {sets} as int)").alias("set_id"))
+    gone = before.join(move, "key", "left_anti").limit(120).select("key", F.lit("delete").alias("op"), "set_id")
+    ops = later.select("key", F.lit("insert").alias("op"), "set_id").unionAll(move).unionAll(gone)
+    ops = spark.createDataFrame(ops.collect(), ops.schema)
+    index = maintain.apply_operations(PairColourIndex.build(before, sets, layout, shards=2, rho=2.4).kept(), before, ops, rho=2.4).kept()
+    after = maintain.next_members(before, ops)
+    assert errors(index, after, exact=True) == 0 and index.rows.agg(F.sum("keys")).first()[0] == after.count() == 780
+
+
+def test_upkeep_begins_and_rebuilds_shards(spark):
+    keyed = synthetic_keys(spark, 33, 2, share=0.5)
+    keyed = spark.createDataFrame(sorted(map(tuple, keyed.collect())), keyed.schema)
+    before, ops = keyed.limit(3), keyed.join(keyed.limit(3), "key", "left_anti").select("key", F.lit("insert").alias("op"), "set_id")
+    index = PairColourIndex.build(before, 2, shards=8).kept()
+    # keys of shards without a row have no answer yet
+    assert index.ask(keyed).count() == 33
+    index = maintain.apply_operations(index, before, ops).kept()
+    assert errors(index, keyed, exact=True) == 0 and index.rows.agg(F.sum("rebuilt")).first()[0] >= 5
+
+
+def test_contraction_over_the_cluster_agrees_with_a_task(spark):
+    edges = graph.scatter(synthetic_keys(spark, 700, 2, share=0.45), 900)
+    assert sorted(graph.contract_negative(edges, fits=0).collect()) == sorted(graph.contract_negative(edges).collect())
+
+
+def test_small_cores_are_coloured_over_the_cluster(spark):
+    # complete graphs of four nodes hang together in one of five, which has no colouring; of six with edges missing, one that has
+    ring = [(a, b) for a in range(6) for b in range(a) if a - b != 3]
+    tail = [(6, 0), (6, 1), (7, 6)]
+    edges = spark.createDataFrame([(f"k{i}", a, b, True) for i, (a, b) in enumerate(ring + tail)], "key string, h1 long, h2 long, positive boolean")
+    cells, _, collided = graph.build_globally(edges, 10)
+    assert {r["positive"]: r["violations"] for r in graph.rule_violations(edges, cells).collect()} == {True: 0} and collided.count() == 0
+    full = spark.createDataFrame([(f"k{a}{b}", a, b, True) for a in range(5) for b in range(a)], "key string, h1 long, h2 long, positive boolean")
+    assert graph.build_globally(full, 10) is None
+
+
 def test_global_build_obeys_rules(spark):
     keyed = synthetic_keys(spark, 800, 2, share=0.4)
     edges = graph.scatter(keyed, 1300)
@@ -70,7 +111,7 @@ def test_global_build_obeys_rules(spark):
     assert bad[False] == 0 and bad[True] == collided.count()
 
 
-FAST = ["set_sizes_orders", "scatter_orders", "node_degrees_orders", "member_answers_orders", "ladder_answers_customer", "peel_rounds_orders", "theory_grid", "op_rollup", "op_asof_join", "bucket_collisions_orders_2"]
+FAST = ["set_sizes_orders", "scatter_orders", "node_degrees_orders", "member_answers_orders", "ladder_answers_customer", "peel_rounds_orders", "theory_grid", "op_rollup", "op_asof_join", "bucket_collisions_orders_2", "stream_lookup", "stream_join", "after_migrate_customer", "after_delete_documents"]
 
 
 @pytest.mark.parametrize("name", FAST)
