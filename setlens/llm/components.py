@@ -1,4 +1,8 @@
-"""Connected components of a link table by least labels with pointer jumping; nothing is gathered on the driver."""
+"""Connected components of a link table by least labels with pointer jumping; nothing is gathered on the driver.
+
+Defined results: links with a null end are passed over, as are those of a node with itself; repeated links count once; no links give no rows;
+other columns are ignored.
+"""
 
 from __future__ import annotations
 

@@ -278,7 +278,14 @@ def ranked_words(train: DataFrame, most: int = 1 << 20) -> tuple[np.ndarray, np.
             yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(n)], names=["h", "n"])
 
     counts = train.select("text").mapInArrow(run, "h long, n long").groupBy("h").agg(F.sum("n").alias("n"))
-    top = counts.orderBy(F.desc("n"), "h").limit(COMMON).toArrow()
+    # the words that are many enough are found by a histogram of the counts, so that not every partition sends COMMON of them to one task
+    often = cut(counts.where("n > 1")).withColumn("bin", F.floor(F.log2("n") * 8))
+    bins, total, least = often.groupBy("bin").agg(F.count(F.lit(1)).alias("words")).collect(), 0, None
+    for r in sorted(bins, reverse=True):
+        if total < COMMON:
+            total, least = total + r["words"], r["bin"]
+    few = counts if total < COMMON else often.where(F.col("bin") >= least)
+    top = few.select("h", "n").orderBy(F.desc("n"), "h").limit(COMMON).toArrow()
     return top.column("h").to_numpy().view(np.uint64), top.column("n").to_numpy()
 
 

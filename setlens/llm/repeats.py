@@ -13,7 +13,7 @@ pairs of ranks at an offset, Spark brings equal pairs together, and what is uniq
    cells that were settled one representative stands in, so that no partner is missed.
 
 Fingerprints are 64-bit polynomials; steps 2 and 3 compare two of them (128 bits), and step 1 needs no exactness.
-No group is gathered: rows are counted by partial sums and marks joined back by rank.
+No group is gathered: rows are counted by partial sums and marks joined back by rank; of a text, however often it occurs, the distinct marks are.
 
 Defined results: null text is empty; texts shorter than LENGTH keep everything; equal rows are copies of each other;
 an empty table gives no rows; other columns are ignored.
