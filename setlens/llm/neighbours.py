@@ -8,7 +8,8 @@ its leaves in order of projected distance and verifies their vectors with exact
 leaf's squared projected distance exceeds the `confidence` quantile of chi-square times the squared distance of the k-th
 neighbour so far: a vector that is nearer would then lie that far only with probability 1 - confidence. The home
 cells are searched first, so the other cells get only queries, with their bound, that fail the test there; a cell is
-tested by the box of all its vectors, not of its sample.
+tested by the box of all its vectors, not of its sample. Vectors are copied only as often as a cell's queries need blocks. Of equal vectors no more than the k + 1
+of least vec_id can be among anyone's k nearest, so only these become candidates, and a large group of copies costs no more than a small one.
 
 Defined results: vectors that are null, zero, empty or hold null or non-finite components take no part as query or
 candidate, nor do rows with null vec_id; vectors meet those of their own length only; a row's own vec_id is no candidate, so repeated rows
@@ -22,6 +23,7 @@ import math
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from .common import cut, table
@@ -182,6 +184,14 @@ def _assign(rows: DataFrame, cells: dict[int, tuple], norms: dict[int, float], q
     return rows.select("vec_id", "v", "width").mapInArrow(run, "vec_id long, v array<double>, width int, cell int")
 
 
+def candidates_of(rows: DataFrame, k: int) -> DataFrame:
+    """Of each group of equal vectors the rows of the k + 1 least ids, a repeated row once; all tasks cut their own rows before the one shuffle."""
+    same = ["width", "one", "two"]
+    hashed = rows.withColumn("one", F.xxhash64("v")).withColumn("two", F.xxhash64("v", F.lit(SEED)))
+    few = hashed.withColumn("turn", F.dense_rank().over(W.partitionBy(*same).orderBy("vec_id"))).where(F.col("turn") <= k + 1)
+    return few.dropDuplicates([*same, "vec_id"]).drop("one", "two", "turn")
+
+
 def real_boxes(placed: DataFrame, cells: dict[int, tuple], norms: dict[int, float]) -> dict[int, tuple]:
     """The boxes of all rows placed in each cell, whatever the sample's were; a cell without rows is infinitely far."""
     sent = placed.sparkSession.sparkContext.broadcast(norms)
@@ -222,14 +232,11 @@ def nearest(vectors: DataFrame, k: int = NEIGHBOURS, every: int = EVERY, confide
         points = project(matrix(few.column("v"), width), norm, False)
         leaves = kd_split(points, max(1, len(points) * BLOCK * 2 // max(n, 1), 8))
         cells[width] = boxes_of(points, leaves)
-    placed = cut(_assign(rows, cells, norms, False, stop, k))
+    placed = cut(_assign(candidates_of(rows, k), cells, norms, False, stop, k))
     counts = {(r["width"], r["cell"]): r["count"] for r in placed.groupBy("width", "cell").count().collect()}
     parts = spark.createDataFrame([(w, c, max(1, -(-n // BLOCK))) for (w, c), n in counts.items()], "width int, cell int, parts int")
     asked = cut(_assign(rows.where(F.col("vec_id") % every == 0), cells, norms, True, stop, k).withColumnRenamed("vec_id", "query_id").withColumnRenamed("cell", "home"))
-    blocks = max(1, -(-asked.count() // QUERY_BLOCK))
     candidates = placed.join(F.broadcast(parts), ["width", "cell"]).withColumn("part", F.pmod(F.xxhash64("vec_id", F.lit(SEED)), F.col("parts")).cast("int"))
-    candidates = candidates.withColumn("query_block", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))).select("width", "cell", "part", "query_block", "vec_id", "v")
-    asked = asked.withColumn("query_block", F.pmod(F.xxhash64("query_id", F.lit(SEED + 1)), F.lit(blocks)).cast("int"))
     sent = spark.sparkContext.broadcast(norms)
 
     def search(left: pa.Table, right: pa.Table) -> pa.Table:
@@ -242,14 +249,18 @@ def nearest(vectors: DataFrame, k: int = NEIGHBOURS, every: int = EVERY, confide
         return pa.table([pa.array(asked_ids[q]), pa.array(ids[c]), pa.array(s)], schema=pa.schema(kinds))
 
     def visit(queries: DataFrame) -> DataFrame:
-        """queries: query_id, v, width, query_block, cell, floor."""
-        told = queries.join(F.broadcast(parts), ["width", "cell"]).withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
+        """queries: query_id, v, width, cell, floor."""
+        # one row a cell, of which a bounded sample makes a bounded number
+        turns = F.broadcast(queries.groupBy("width", "cell").agg(F.ceil(F.count(F.lit(1)) / QUERY_BLOCK).cast("int").alias("turns")))
         keys = ["width", "cell", "part", "query_block"]
-        return candidates.groupBy(*keys).cogroup(told.select(*keys, "query_id", "v", "floor").groupBy(*keys)).applyInArrow(search, "query_id long, vec_id long, score double")
+        given = candidates.join(turns, ["width", "cell"]).withColumn("query_block", F.explode(F.sequence(F.lit(0), F.col("turns") - 1))).select(*keys, "vec_id", "v")
+        told = queries.join(F.broadcast(parts), ["width", "cell"]).join(turns, ["width", "cell"]).withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
+        told = told.withColumn("query_block", F.pmod(F.xxhash64("query_id", F.lit(SEED + 1)), F.col("turns")).cast("int")).select(*keys, "query_id", "v", "floor")
+        return given.groupBy(*keys).cogroup(told.groupBy(*keys)).applyInArrow(search, "query_id long, vec_id long, score double")
 
     first = cut(visit(asked.withColumn("cell", F.col("home")).withColumn("floor", F.lit(float("-inf")))))
     kth = best(first, k).where(F.col("rank") == k).select("query_id", F.col("score").alias("floor"))
-    bounded = asked.join(kth, "query_id", "left").withColumn("floor", F.coalesce("floor", F.lit(float("-inf"))))
+    bounded = cut(asked.join(kth, "query_id", "left").withColumn("floor", F.coalesce("floor", F.lit(float("-inf")))))
     boxes = spark.sparkContext.broadcast(real_boxes(placed, cells, norms))
 
     def others(batches):
@@ -265,9 +276,9 @@ def nearest(vectors: DataFrame, k: int = NEIGHBOURS, every: int = EVERY, confide
                 out.append((at[row], cell))
             row, cell = (np.concatenate(x) for x in zip(*out, strict=True)) if out else (np.zeros(0, int), np.zeros(0, int))
             take = pa.array(row)
-            yield pa.RecordBatch.from_arrays([batch.column(0).take(take), batch.column(1).take(take), batch.column(2).take(take), batch.column(3).take(take), batch.column(5).take(take), pa.array(cell.astype(np.int32))], names=["query_id", "v", "width", "floor", "query_block", "cell"])
+            yield pa.RecordBatch.from_arrays([batch.column(0).take(take), batch.column(1).take(take), batch.column(2).take(take), batch.column(3).take(take), pa.array(cell.astype(np.int32))], names=["query_id", "v", "width", "floor", "cell"])
 
-    more = bounded.select("query_id", "v", "width", "floor", "home", "query_block").mapInArrow(others, "query_id long, v array<double>, width int, floor double, query_block int, cell int")
+    more = bounded.select("query_id", "v", "width", "floor", "home").mapInArrow(others, "query_id long, v array<double>, width int, floor double, cell int")
     return best(first.unionByName(visit(more)), k).select("query_id", "rank", "vec_id", "score")
 
 
