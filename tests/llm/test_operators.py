@@ -6,9 +6,11 @@ import math
 import re
 import zlib
 
+import duckdb
 import numpy as np
 import pyarrow as pa
 import pytest
+from pyspark.sql import functions as F
 
 from setlens.llm import decontaminate, jaccard, language_model, licenses, mixing, neighbours, repeats, secret_scan, token_counts, toxicity
 
@@ -103,6 +105,28 @@ def test_neighbours(spark):
     assert neighbours.nearest(frame.limit(0)).count() == 0
 
 
+def test_neighbours_of_copies(spark):
+    # a third of the rows is one vector, a row occurs often, and both ties and blocks of queries are exact
+    rng = np.random.default_rng(4)
+    m = np.round(rng.standard_normal((3_000, 8)), 2)
+    m[::3] = m[0]
+    ids = np.append(np.arange(3_000), np.full(50, 6))
+    frame = spark.createDataFrame(pa.table({"vec_id": ids, "embedding": pa.array(list(m[ids]))}))
+    got = collections.defaultdict(list)
+    for r in neighbours.nearest(frame, every=20, sample=500).orderBy("query_id", "rank").collect():
+        got[r["query_id"]].append((r["vec_id"], r["score"]))
+    hits = 0
+    for q in range(0, 3_000, 20):
+        s = neighbours.dot(np.repeat(m[q : q + 1], 3_000, 0), m)
+        s[q] = -np.inf
+        best = [(int(i), float(s[i])) for i in np.lexsort((np.arange(3_000), -s))[:20]]
+        assert len(got[q]) == 20
+        hits += len({*best} & {*got[q]})
+        if q % 3 == 0 and best[0][1] == s[0]:
+            assert got[q] == best
+    assert hits >= 0.99 * 3_000
+
+
 def test_chi_square_quantile():
     assert abs(neighbours.chi_square_quantile(0.95, 1) - 3.841459) < 1e-5 and abs(neighbours.chi_square_quantile(0.99, 8) - 20.090235) < 1e-5
 
@@ -265,6 +289,29 @@ def test_licenses(spark, rows):
     assert licenses.scan_licenses(docs).count() == docs.count()
 
 
+def test_licenses_as_distributed(spark, tmp_path):
+    titles = {"MIT": "The MIT License (MIT)", "ISC": "ISC License", "0BSD": "BSD Zero Clause License", "BSD-2-Clause": 'BSD 2-Clause "Simplified" License', "BSD-3-Clause": "BSD 3-Clause License", "Zlib": "zlib License", "BSL-1.0": "Boost Software License - Version 1.0 - August 17th, 2003"}
+    assert {*titles} == {k for k in licenses.KNOWN if not k.startswith("notice:")}
+    texts, expected = [], []
+    for name, title in titles.items():
+        body = licenses.KNOWN[name]
+        for text in (body, f"{title}\n\nCopyright (c) 2021, Some One\nAll rights reserved.\n\n{body}\n", f"Copyright (c) 2021 Some One\r\n{title}\r\n\r\n" + body.replace(" ", "  ").replace(", ", ",\n").replace("license", "licence")):
+            texts.append(text)
+            expected.append(name)
+    for text in ("MIT License applies to parts of this\n" + licenses.KNOWN["MIT"], "x\nMIT License\n" + licenses.KNOWN["MIT"], "", None, "MIT License\n"):
+        texts.append(text)
+        expected.append(None)
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r["doc_id"]: (r["digest"], r["license"]) for r in licenses.scan_licenses(docs).collect()}
+    assert [got[i][1] for i in range(len(texts))] == expected
+    documents = pa.table({"doc_id": list(range(len(texts))), "text": texts})
+    assert {i: (d, n) for i, d, n in duckdb.sql(licenses.oracle()).fetchall()} == got and documents.num_rows == len(got)
+    (tmp_path / "own").write_text("Own License\nDo as you like.")
+    more = licenses.texts_in(spark, str(tmp_path))
+    assert more == {"own": "Own License\nDo as you like."}
+    assert licenses.scan_licenses(docs.select("doc_id", F.lit("own licence: do as you like").alias("text")), licenses.KNOWN | more).where("license = 'own'").count() == len(texts)
+
+
 def test_secrets(spark, rows):
     got = {r["doc_id"]: r for r in secret_scan.scan_secrets(table(spark, rows)).collect()}
     text = rows[-1][1]
