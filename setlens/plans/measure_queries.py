@@ -7,8 +7,9 @@ import pyarrow as pa
 from pyspark.sql import functions as F
 
 from setlens.functions import hashing, theory
-from setlens.operators import kernel
+from setlens.operators import kernel, keys
 from setlens.plans import universes as U
+from setlens.sources.tables import table
 
 QUERIES, ORACLES = {}, {}
 
@@ -23,68 +24,108 @@ def query(name, sql=None):
     return add
 
 
-def graph_grid(keyed, grid):
+#: Seeds that one task tries on the same keys.
+SEEDS_A_TASK = 10
+
+
+def graph_grid(keyed, grid, until_failure=False):
     """One graph for each (rho, share, seed) of grid over the keys (key): collisions, core and rounds.
 
-    keys are relabelled for each share and dealt to one task a grid point; points are independent, so the grid scales out, and a point's
-    graph must fit a task (that of one shard does)."""
-    points = keyed.sparkSession.createDataFrame(grid, "rho double, share double, seed int")
-    rows = keyed.select(hashing.base(F.col("key"), "0").alias("b1"), hashing.base(F.col("key"), "1").alias("b2"), hashing.bucket(F.col("key"), "share", 10_000).alias("label"))
-    rows = rows.crossJoin(F.broadcast(points)).withColumn("positive", F.col("label") >= F.round(F.col("share") * 10_000)).drop("label")
+    share is that of set 0, whose edges are negative unless it is over a half: then the sides are swapped. Keys go to one task for each point and
+    SEEDS_A_TASK seeds, a seed being an affine map of their hashes; a point's graph must fit a task (that of one shard does). until_failure: a task
+    leaves out the seeds after one that fails."""
+    seeds = {}
+    for rho, share, seed in grid:
+        seeds.setdefault((rho, share), []).append(seed)
+    points = [F.struct(F.lit(float(rho)).alias("rho"), F.lit(float(share)).alias("share"), F.array(*map(F.lit, every[k : k + SEEDS_A_TASK])).alias("seeds")) for (rho, share), every in seeds.items() for k in range(0, len(every), SEEDS_A_TASK)]
+    rows = keyed.select(hashing.base(F.col("key"), "0").alias("b1"), hashing.base(F.col("key"), "1").alias("b2"), hashing.bucket(F.col("key"), "share", 10_000).alias("label"), F.explode(F.array(*points)).alias("point"))
+    rows = rows.select("point.*", "b1", "b2", ((F.col("label") >= F.round(F.col("point.share") * 10_000)) != (F.col("point.share") > 0.5)).alias("positive"))
 
     def measure(keys, rows):
-        rho, share, seed = (k.as_py() for k in keys)
+        rho, share, seeds = (k.as_py() for k in keys)
         b1, b2, positive = (rows.column(c).to_numpy(zero_copy_only=False) for c in ("b1", "b2", "positive"))
-        n = int(np.ceil(len(b1) * rho))
-        u, v = kernel.seeded_nodes(b1, b2, n, seed)
-        colour, root, collided, rounds, core = kernel.colour_graph(n, u, v, positive.astype(bool))
-        values = [rho, share, seed, len(b1), n, int(positive.sum()), colour is not None, int(collided.sum()), rounds, core]
+        n, positive, out = int(np.ceil(len(b1) * rho)), positive.astype(bool), []
+        for seed in seeds:
+            u, v = kernel.seeded_nodes(b1, b2, n, seed)
+            colour, root, collided, rounds, core = kernel.colour_graph(n, u, v, positive)
+            out.append((rho, share, seed, len(b1), n, int(positive.sum()), colour is not None, int(collided.sum()), rounds, core))
+            if until_failure and colour is None:
+                break
         kinds = [pa.float64(), pa.float64(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.bool_(), pa.int64(), pa.int32(), pa.int64()]
-        return pa.table([pa.array([x], k) for x, k in zip(values, kinds, strict=True)], names=["rho", "share", "seed", "keys", "n", "positive", "coloured", "collisions", "rounds", "core_nodes"])
+        return pa.table([pa.array(x, k) for x, k in zip(zip(*out, strict=True), kinds, strict=True)], names=["rho", "share", "seed", "keys", "n", "positive", "coloured", "collisions", "rounds", "core_nodes"])
+
+    return rows.groupBy("rho", "share", "seeds").applyInArrow(measure, "rho double, share double, seed int, keys long, n long, positive long, coloured boolean, collisions long, rounds int, core_nodes long")
+
 
-    return rows.groupBy("rho", "share", "seed").applyInArrow(measure, "rho double, share double, seed int, keys long, n long, positive long, coloured boolean, collisions long, rounds int, core_nodes long")
+def universe_grid(spark, sf, universe, grid, **how):
+    source, columns, _ = U.MANY[universe]
+    df = table(spark, sf, source)
+    return graph_grid(df.select(keys.key_text(df, columns).alias("key")), grid, **how)
 
 
-def orders_grid(spark, sf, grid):
-    return graph_grid(U.pair(spark, sf, "orders").select("key"), grid)
+def orders_grid(spark, sf, grid, **how):
+    return universe_grid(spark, sf, "orders", grid, **how)
 
 
-def _collision_sql(points):
+def _collision_sql(points, universe="orders"):
     """First seed only: others are an affine map that SQL could follow but needn't."""
     parts = []
     for k, (rho, share) in enumerate(points):
-        keyed = U.sql_shares("orders", share)
+        keyed = U.sql_shares(universe, share)
         n = f"CAST(ceil(count(*) * {rho}::DOUBLE) AS BIGINT)"
-        body = f"WITH RECURSIVE {keyed}, {U.sql_edges(size=n)}, {U.sql_roots()}, {U.sql_rooted()} SELECT {rho}::DOUBLE AS rho, {share}::DOUBLE AS share, 0 AS seed, count(*) AS keys, (SELECT n FROM size) AS n, count(*) FILTER (positive AND r1 = r2) AS collisions FROM rooted"
+        edges = U.sql_edges(size=n, positive=f"set_id = {int(share <= 0.5)}")
+        body = f"WITH RECURSIVE {keyed}, {edges}, {U.sql_roots()}, {U.sql_rooted()} SELECT {rho}::DOUBLE AS rho, {share}::DOUBLE AS share, 0 AS seed, count(*) AS keys, (SELECT n FROM size) AS n, count(*) FILTER (positive AND r1 = r2) AS collisions FROM rooted"
         parts.append(f"SELECT * FROM ({body}) t{k}")
     return " UNION ALL ".join(parts)
 
 
 RHOS = [(r, 0.5) for r in (1.15, 1.2, 1.3, 1.4, 1.5)]
 SHARES = [(1.1, s) for s in (0.0, 0.1, 0.2, 0.3, 0.4)]
-for _name, _points in (("collisions_by_rho", RHOS), ("collisions_by_share", SHARES)):
-    query(_name, _collision_sql(_points))(lambda spark, sf, points=_points: orders_grid(spark, sf, [(r, s, 0) for r, s in points]).select("rho", "share", "seed", "keys", "n", "collisions"))
-
-
-@query("theory_fit")
-def theory_fit(spark, sf):
-    """Observed means over seeds beside the expectations."""
-    seen = orders_grid(spark, sf, [(r, 0.5, s) for r, _ in RHOS for s in range(30)])
-    means = seen.groupBy("rho").agg(F.avg("collisions").alias("observed"), F.avg((F.col("collisions") == 0).cast("double")).alias("observed_clear"), F.first("n").alias("n"), F.first("positive").alias("p"), F.first("keys").alias("m"))
+#: From 45 to 55 % positive keys; over a half of negative ones the sides are swapped.
+MIDDLE = [(1.15, s) for s in (0.55, 0.525, 0.5, 0.475, 0.45)]
+SEEN = ("rho", "share", "seed", "keys", "n", "collisions")
+for _name, _points in (("collisions_by_rho", RHOS), ("collisions_by_share", SHARES), ("collisions_about_half", MIDDLE)):
+    query(_name, _collision_sql(_points))(lambda spark, sf, points=_points: orders_grid(spark, sf, [(r, s, 0) for r, s in points]).select(*SEEN))
+
+#: Universes in ascending order of size, and the points at which their collisions are counted.
+SIZES = ("customer", "orders", "lineitem")
+SIZE_POINTS = [(1.15, 0.5), (1.5, 0.5), (1.1, 0.25)]
+
+
+@query("collisions_by_size", " UNION ALL ".join(f"SELECT '{u}' AS universe, * FROM ({_collision_sql(SIZE_POINTS, u)}) u_{u}" for u in SIZES))
+def collisions_by_size(spark, sf):
+    """Collisions hardly depend on the number of keys."""
+    out = None
+    for universe in SIZES:
+        part = universe_grid(spark, sf, universe, [(r, s, 0) for r, s in SIZE_POINTS]).select(F.lit(universe).alias("universe"), *SEEN)
+        out = part if out is None else out.unionAll(part)
+    return out
+
+
+def beside_theory(seen):
+    """Observed means over the seeds of each point beside the expectations."""
+    means = seen.groupBy("rho", "share").agg(F.count(F.lit(1)).alias("seeds"), F.avg("collisions").alias("observed"), F.avg((F.col("collisions") == 0).cast("double")).alias("observed_clear"), F.first("n").alias("n"), F.first("positive").alias("p"), F.first("keys").alias("m"))
     q = F.col("m") - F.col("p")
     bound = 2 * F.col("p") * q / ((F.col("n") - 1) * (F.col("n") - 2 * q))
-    return means.select("rho", "observed", bound.alias("expected"), "observed_clear", F.exp(-bound).alias("expected_clear"))
+    return means.select("rho", "share", "seeds", "observed", bound.alias("expected"), "observed_clear", F.exp(-bound).alias("expected_clear"))
+
+
+query("theory_fit")(lambda spark, sf: beside_theory(orders_grid(spark, sf, [(r, s, seed) for r, s in RHOS for seed in range(30)])))
+query("theory_fit_by_share")(lambda spark, sf: beside_theory(orders_grid(spark, sf, [(r, s, seed) for r, s in SHARES + MIDDLE for seed in range(30)])))
 
 
 query("success_by_rho")(lambda spark, sf: orders_grid(spark, sf, [(r, s, seed) for s, rs in ((0.0, (0.36, 0.42)), (0.1419, (0.48, 0.6)), (0.2429, (0.6, 0.75)), (0.4823, (1.02, 1.15))) for r in rs for seed in range(4)]).groupBy("share", "rho").agg(F.avg(F.col("coloured").cast("double")).alias("success"), F.avg("collisions").alias("collisions"), F.max("rounds").alias("rounds")))
 
 
 @query("threshold_by_share")
-def threshold_by_share(spark, sf):
-    """Least rho of a grid at which all seeds succeed, and the bits a key it takes, by share of negative keys."""
-    grid = [(0.3 + 0.05 * k, s / 10, seed) for k in range(18) for s in range(6) for seed in range(2)]
-    rates = orders_grid(spark, sf, grid).groupBy("share", "rho").agg(F.min(F.col("coloured").cast("int")).alias("all"))
-    return rates.where("all = 1").groupBy("share").agg(F.min("rho").alias("rho"), (F.min("rho") * 2).alias("bits_per_key"))
+def threshold_by_share(spark, sf, seeds=20):
+    """Least rho of a grid from which all seeds succeed, and the bits a key it takes, by share of negative keys.
+
+    Only rho over twice the share is tried: below, negative edges join most nodes, so that hardly an edge is left to colour and most keys collide."""
+    grid = [(round(0.3 + 0.05 * k, 2), s / 10, seed) for k in range(18) for s in range(6) if 30 + 5 * k > 20 * s for seed in range(seeds)]
+    rates = orders_grid(spark, sf, grid, until_failure=True).groupBy("share", "rho").agg(F.min(F.col("coloured").cast("int")).alias("all"))
+    last = rates.groupBy("share").agg(F.coalesce(F.max(F.when(F.col("all") == 0, F.col("rho"))), F.lit(0.0)).alias("bad"))
+    return rates.join(last, "share").where("rho > bad").groupBy("share").agg(F.min("rho").alias("rho"), (F.min("rho") * 2).alias("bits_per_key"))
 
 
 GRID = "(SELECT m, rho, share, ceil(m * rho) AS n, m * share AS q, m * (1 - share) AS p FROM (SELECT unnest([1000.0, 100000.0, 1000000.0]::DOUBLE[]) AS m), (SELECT unnest([1.1, 1.15, 1.3, 1.5]::DOUBLE[]) AS rho), (SELECT unnest([0.1, 0.3, 0.5]::DOUBLE[]) AS share))"
