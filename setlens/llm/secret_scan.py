@@ -4,7 +4,7 @@ Base findings, leftmost and non-overlapping per kind: `assign` (name, separator,
 (access key ids of 20 or more), `hex` (24 or more hex digits). Beyond them a run of 16 or more key characters that mixes
 letters and digits and stands within CONTEXT code points behind a sensitive word is a candidate, and so is each such segment of a
 dotted token that stands there; a candidate's marginal cost is what it adds to the
-compressed size of its surroundings, with a dictionary of identifiers and common prose and the code around it as
+compressed size of the code on both sides, with a dictionary of identifiers and common prose as
 prefix. Text that the dictionary or the surroundings predict costs little; keys and tokens cost nearly their entropy. A candidate
 that costs NOVEL_BITS a character or more is reported as kind `novel`.
 
@@ -14,6 +14,7 @@ results; other columns are ignored. Work is per row, so copies and hot sources m
 
 from __future__ import annotations
 
+import bisect
 import hashlib
 import re
 
@@ -37,6 +38,8 @@ CANDIDATE = re.compile(r"[A-Za-z0-9+/_=-]{16,}")
 #: Fixed words of a sensitive context.
 SENSITIVE = re.compile(r"key|secret|token|passw|credential|private|auth|bearer|login|access", re.I | re.A)
 CONTEXT = 48
+#: Code points on each side of a candidate that it is measured against.
+AROUND = 4 * CONTEXT
 NOVEL_BITS = 5.0
 #: Identifiers and prose that shouldn't count as novel.
 DICTIONARY = b" ".join(
@@ -60,23 +63,38 @@ def base_spans(text: str) -> list[tuple[int, int, str]]:
     return found
 
 
-def novelty(before: bytes, candidate: bytes, compressor: zstandard.ZstdCompressor) -> float:
-    """Bits a character that the candidate adds to what stands before it."""
-    return 8 * (len(compressor.compress(before + candidate)) - len(compressor.compress(before))) / max(1, len(candidate))
+def novelty(before: bytes, candidate: bytes, after: bytes, compressor: zstandard.ZstdCompressor) -> float:
+    """Bits a character that the candidate adds to the text around it."""
+    return 8 * (len(compressor.compress(before + candidate + after)) - len(compressor.compress(before + after))) / max(1, len(candidate))
+
+
+def united(spans: list[tuple[int, int, str]]) -> tuple[list[int], list[int]]:
+    """Starts and ends of the disjoint runs that the spans cover."""
+    starts, ends = [], []
+    for a, b, _ in sorted(spans):
+        if ends and a <= ends[-1]:
+            ends[-1] = max(ends[-1], b)
+        else:
+            starts.append(a)
+            ends.append(b)
+    return starts, ends
 
 
 def novel_spans(text: str, base: list[tuple[int, int, str]], compressor: zstandard.ZstdCompressor) -> list[tuple[int, int, str]]:
     if not SENSITIVE.search(text):
         return []
-    found, taken = [], sorted(base)
+    found, (starts, ends) = [], united(base)
     for whole in DOTTED.finditer(text):
         for m in CANDIDATE.finditer(text, whole.start(), whole.end()):
-            run = m[0]
-            if run.isalpha() or run.isdigit() or not any(c.isdigit() for c in run) or any(a < m.end() and m.start() < b for a, b, _ in taken):
+            run, (start, end) = m[0], m.span()
+            last = bisect.bisect_left(starts, end) - 1
+            if run.isalpha() or not any(c.isdigit() for c in run) or run.isdigit() or (last >= 0 and ends[last] > start):
                 continue
-            near = any(SENSITIVE.search(text, max(0, at - CONTEXT), at) for at in {whole.start(), m.start()})
-            if near and novelty(text[max(0, m.start() - 4 * CONTEXT) : m.start()].encode("utf-8", "replace"), run.encode(), compressor) >= NOVEL_BITS:
-                found.append((m.start(), m.end(), "novel"))
+            near = any(SENSITIVE.search(text, max(0, at - CONTEXT), at) for at in {whole.start(), start})
+            # Its own copies nearby don't make a key less of one.
+            before, after = (side.replace(run, "") for side in (text[max(0, start - AROUND) : start], text[end : end + AROUND]))
+            if near and novelty(before.encode("utf-8", "replace"), run.encode(), after.encode("utf-8", "replace"), compressor) >= NOVEL_BITS:
+                found.append((start, end, "novel"))
     return found
 
 

@@ -436,3 +436,54 @@ def test_neighbours_of_clusters_in_many_cells(spark):
         s[q] = -np.inf
         hits += len({*np.argsort(-s)[:20].tolist()} & got[q])
     assert hits / 2_000 >= 0.999  # 0.991 with the boxes of the sample
+
+
+def test_novel_spans_against_a_plain_definition():
+    """Every maximal run found by stepping over characters, and its cost by compressing with and without it."""
+    import zstandard
+
+    rng = np.random.default_rng(8)
+    key = "".join(rng.choice(list("ABCDEFghijkl0123456789+/_=-"), 900))
+    pieces = ["the secret of", "access", "plain prose here", "token", "é" * 30, "\n", "index_1234567890_index", "private key is", "https://a.b/c", "0123456789abcdef01234567", "user_name=password_hash_1", "api_key: abcdef123"]
+    letters = set("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/_=-")
+    words = zstandard.ZstdCompressionDict(secret_scan.DICTIONARY, dict_type=zstandard.DICT_TYPE_RAWCONTENT)
+
+    def size(text):
+        return len(zstandard.ZstdCompressor(level=9, dict_data=words, write_content_size=False, write_checksum=False, write_dict_id=False).compress(text.encode()))
+
+    def plain(text, base):
+        out, at = [], 0
+        while at < len(text):
+            stop = at
+            while stop < len(text) and (text[stop] in letters or text[stop] == "."):
+                stop += 1
+            inner = at
+            while stop - at >= 16 and inner < stop:
+                last = inner
+                while last < stop and text[last] in letters:
+                    last += 1
+                run = text[inner:last]
+                if last - inner >= 16 and any(c.isdigit() for c in run) and not run.isdigit() and not any(a < last and inner < b for a, b, _ in base):
+                    fits = [re.search("key|secret|token|passw|credential|private|auth|bearer|login|access", text[max(0, s - 48) : s], re.I | re.A) for s in (at, inner)]
+                    left, right = text[max(0, inner - 192) : inner].replace(run, ""), text[last : last + 192].replace(run, "")
+                    if any(fits) and 8 * (size(left + run + right) - size(left + right)) / len(run) >= 5:
+                        out.append((inner, last, "novel"))
+                inner = last + 1
+            at = stop + 1
+        return out
+
+    hits = 0
+    for _ in range(150):
+        parts = []
+        for _ in range(12):
+            a, n = rng.integers(0, 800), rng.integers(10, 60)
+            parts.append(str(rng.choice(pieces)) if rng.random() < 0.6 else key[a : a + n] + ("." + key[n : n + 30] if rng.random() < 0.3 else ""))
+        text = " ".join(parts)
+        base = secret_scan.base_spans(text)
+        wanted = plain(text, base)
+        assert secret_scan.novel_spans(text, base, secret_scan.make_compressor()) == wanted
+        hits += len(wanted)
+    assert hits > 100
+    # A key that stands there twice is reported twice.
+    run = key[:40]
+    assert len(secret_scan.novel_spans(f"the secret {run} and {run} ends", [], secret_scan.make_compressor())) == 2
