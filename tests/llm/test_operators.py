@@ -486,4 +486,4 @@ def test_novel_spans_against_a_plain_definition():
     assert hits > 100
     # A key that stands there twice is reported twice.
     run = key[:40]
-    assert len(secret_scan.novel_spans(f"the secret {run} and {run} ends", [], secret_scan.make_compressor())) == 2
+    assert len(secret_scan.novel_spans(f"the secret {run} or secret {run} ends", [], secret_scan.make_compressor())) == 2
