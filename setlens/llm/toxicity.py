@@ -1,11 +1,11 @@
 """Toxicity by class-conditional Kneser-Ney models of words, with shared backoff counts.
 
-A word is a path of pieces: its first 4 bytes, its first 6, and the whole word (A-Z folded; digits, letters and non-ASCII
-bytes). For each class an absolute-discount model gives P(piece | shorter piece); what the discount frees goes to a
+A word is a path of pieces: its first 4 bytes, its first 6, the whole word (A-Z folded; digits, letters and non-ASCII
+bytes), and the word together with the one before it. For each class an absolute-discount model gives P(piece | shorter piece); what the discount frees goes to a
 backoff that both classes share, whose counts are the numbers of documents that hold the piece (a Kneser-Ney
-continuation count: in how many contexts, not how often). So a rare word is judged by the class's counts of its stem, and a
-piece that fewer than LEAST_DOCS documents hold says nothing of its own. A document's evidence is the length-normalised difference of
-its two log-likelihoods, log P(word | toxic) - log P(word | ordinary) averaged over its words, and the same
+continuation count: in how many contexts, not how often). All pieces count in the sums; a rare expression is judged by the word's
+counts, a rare word by its stem's: a piece of fewer than LEAST_DOCS documents has the evidence of the shorter piece alone. A document's evidence is the length-normalised difference of
+its two log-likelihoods, log P(expression | toxic) - log P(expression | ordinary) averaged over its words, and the same
 for what single words have beyond EXCESS, since insults are few among many ordinary words; a logistic curve over both turns it into a score.
 
 The models are fitted on a bounded sample of labelled rows: at most `per_class` toxic documents and three times as
@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import FOLDED, byte_set, crc_remainder, flat, map_arrow, powers, prefix_sums, scramble, table, word_bounds
+from .common import BASE, FOLDED, byte_set, crc_remainder, flat, map_arrow, powers, prefix_sums, scramble, table, word_bounds
 
 PER_CLASS = 6_000
 ORDINARY_RATIO = 3
@@ -35,13 +35,15 @@ PIECES = (4, 6)
 DISCOUNT = 0.75
 #: A piece is kept if its log ratio differs by this from that of the piece before.
 TELLING = 0.25
+LEVELS = len(PIECES) + 2
+#: Documents that a piece needs for evidence beyond that of the shorter piece.
 LEAST_DOCS = 5
 EXCESS = 2.0
 WORD_BYTES = byte_set("alnum")
 
 
 def piece_hashes(column: pa.Array) -> tuple[list[np.ndarray], np.ndarray]:
-    """Hashes of the pieces of all words, shortest piece first, and each text's first word."""
+    """Hashes of the pieces of all words, shortest piece first and the pair with the word before last, and each text's first word."""
     data, offsets = flat(column)
     starts, ends, firsts = word_bounds(data, offsets, WORD_BYTES)
     sums, down = prefix_sums(data, FOLDED), powers(len(data) + 1)[1][starts]
@@ -49,6 +51,10 @@ def piece_hashes(column: pa.Array) -> tuple[list[np.ndarray], np.ndarray]:
     for level, size in enumerate((*PIECES, None)):
         stop = ends if size is None else np.minimum(ends, starts + size)
         out.append(scramble((sums[stop] - sums[starts]) * down + (stop - starts).astype(np.uint64) * np.uint64(2 * level + 1)))
+    before = np.zeros(len(starts), np.uint64)
+    before[1:] = out[-1][:-1]
+    before[firsts[:-1][lengths_of(firsts) > 0]] = 0
+    out.append(scramble(out[-1] + np.uint64(BASE) * before))
     return out, firsts
 
 
@@ -86,23 +92,36 @@ def count_pieces(sample: DataFrame) -> DataFrame:
     return parts.groupBy("level", "piece", "parent").agg(*(F.sum(c).alias(c) for c in ("toxic_n", "ordinary_n", "docs")))
 
 
-def log_ratios(level, piece, parent, toxic_n, ordinary_n, docs) -> list[tuple[np.ndarray, np.ndarray]]:
-    """For each level the kept pieces, sorted, and the log ratio of the whole path to each."""
+def with_totals(counts: DataFrame) -> DataFrame:
+    """The pieces that say something of their own, and for each parent of such a piece the sums over all its pieces (is_total).
+
+    A parent's sum of documents is at least a piece's, so parents below the bound have no such piece."""
+    kept = counts.where(F.col("docs") >= LEAST_DOCS)
+    sums = [F.sum(c).alias(c) for c in ("toxic_n", "ordinary_n", "docs")]
+    kinds = [F.sum((F.col(c) > 0).cast("long")).alias(k) for c, k in (("toxic_n", "toxic_kinds"), ("ordinary_n", "ordinary_kinds"))]
+    totals = counts.groupBy("level", "parent").agg(*sums, *kinds).where(F.col("docs") >= LEAST_DOCS)
+    shape = ["level", "piece", "parent", "toxic_n", "ordinary_n", "docs", "toxic_kinds", "ordinary_kinds", "is_total"]
+    none = F.lit(0).cast("long")
+    return kept.withColumns({"toxic_kinds": none, "ordinary_kinds": none, "is_total": F.lit(False)}).select(shape).unionAll(totals.withColumns({"piece": none, "is_total": F.lit(True)}).select(shape))
+
+
+def log_ratios(counts: dict[str, np.ndarray]) -> list[tuple[np.ndarray, np.ndarray]]:
+    """with_totals' columns -> for each level the kept pieces, sorted, and the log ratio of the whole path to each."""
     tables, above = [], (np.zeros(1, np.uint64), np.zeros(1))
-    for k in range(len(PIECES) + 1):
-        mine = level == k
-        p, up = piece[mine].view(np.uint64), parent[mine].view(np.uint64)
-        groups, group = np.unique(up, return_inverse=True)
-        share = docs[mine] / np.bincount(group, docs[mine], len(groups))[group]
+    for k in range(LEVELS):
+        mine, of = ({c: v[(counts["level"] == k) & (counts["is_total"] == t)] for c, v in counts.items()} for t in (False, True))
+        p, up = mine["piece"].view(np.uint64), mine["parent"].view(np.uint64)
+        order = np.argsort(of["parent"].view(np.uint64))
+        group = order[np.searchsorted(of["parent"].view(np.uint64)[order], up)]
+        share = mine["docs"] / of["docs"][group]
         logs = []
-        for n in (toxic_n[mine], ordinary_n[mine]):
-            total, kinds = np.bincount(group, n, len(groups))[group], np.bincount(group, n > 0, len(groups))[group]
+        for c in ("toxic", "ordinary"):
+            n, total, kinds = mine[c + "_n"], of[c + "_n"][group], of[c + "_kinds"][group]
             with np.errstate(divide="ignore", invalid="ignore"):
                 seen = (np.maximum(n - DISCOUNT, 0) + DISCOUNT * kinds * share) / total
             logs.append(np.log(np.where(total > 0, seen, share)))
         before = lookup(above, up, np.zeros(len(up)))
         value = before + logs[0] - logs[1]
-        value = np.where(docs[mine] >= LEAST_DOCS, value, before)
         keep = np.abs(value - before) >= (TELLING if k else TELLING / 2)
         order = np.argsort(p[keep])
         tables.append((p[keep][order], value[keep][order]))
@@ -199,15 +218,15 @@ def fit_toxicity(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS)
     totals = {r["toxic"]: r["n"] for r in known.groupBy("toxic").agg(F.count(F.lit(1)).alias("n")).collect()}
     bad, fine = totals.get(1, 0), sum(n for k, n in totals.items() if k != 1)
     prior = (bad + 0.5) / (bad + fine + 1)
-    empty = [(np.zeros(0, np.uint64), np.zeros(0))] * (len(PIECES) + 1)
+    empty = [(np.zeros(0, np.uint64), np.zeros(0))] * LEVELS
     if not bad or not fine:
         return ToxicityModel(empty, None, prior)
     most = min(bad, per_class)
     pick = [known.where((F.col("toxic") == 1) if k else (F.col("toxic") != 1)).orderBy("rank", "doc_id").limit(n).select("doc_id", F.lit(k).alias("toxic"), (F.pmod("rank", F.lit(FOLDS)) == 0).alias("curve")) for k, n in ((1, most), (0, ORDINARY_RATIO * most))]
     chosen = pick[0].unionAll(pick[1])
     sample = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id")
-    counts = count_pieces(sample.where(~F.col("curve"))).where(F.col("toxic_n") + F.col("ordinary_n") >= 2).toPandas()
-    tables = log_ratios(*(counts[c].to_numpy() for c in ("level", "piece", "parent", "toxic_n", "ordinary_n", "docs")))
+    counts = with_totals(count_pieces(sample.where(~F.col("curve")))).toArrow()
+    tables = log_ratios({c: counts[c].to_numpy() for c in counts.column_names})
     sent = docs.sparkSession.sparkContext.broadcast(tables)
     seen = evidence(sample.where(F.col("curve")), ["text", "toxic"], sent).select("toxic", "evidence_mean", "evidence_excess", "evidence_words").toPandas()
     y = seen["toxic"].to_numpy(float)

@@ -487,3 +487,66 @@ def test_novel_spans_against_a_plain_definition():
     # A key that stands there twice is reported twice.
     run = key[:40]
     assert len(secret_scan.novel_spans(f"the secret {run} or secret {run} ends", [], secret_scan.make_compressor())) == 2
+
+
+def test_toxicity_probabilities_by_force(spark):
+    """Counts in dictionaries, class probabilities written out, and the mean over each text's words."""
+    rng = np.random.default_rng(12)
+    stems = ["insult", "insulting", "insulted", "kind", "kindly", "house", "housing", "ab", "table", "tables", "vile", "vilely", "word", "idiot", "river", "éa"]
+    docs = []
+    for i in range(120):
+        toxic = i % 3 == 0
+        weights = np.array([5 if toxic and w[:4] in ("insu", "vile", "idio") else 1 for w in stems], float)
+        words = [str(w) for w in rng.choice(stems, rng.integers(0, 30), p=weights / weights.sum())]
+        docs.append((" ".join(["You"] + words + ["rare%d" % i, "rarer%d" % (i % 50)]), toxic))
+    docs += [("", True), (None, False), ("you VILE river", True)]
+
+    def paths(text):
+        words = re.findall(rb"[0-9a-z\x80-\xff]+", (text or "").lower().encode())
+        return [[(w[:4],), (w[:4], w[:6]), (w[:4], w[:6], w), (w[:4], w[:6], w, old)] for old, w in zip([b"", *words], words)]
+
+    seen, held = {True: collections.Counter(), False: collections.Counter()}, collections.defaultdict(set)
+    for i, (text, toxic) in enumerate(docs):
+        for path in paths(text):
+            for piece in path:
+                seen[toxic][piece] += 1
+                held[piece].add(i)
+    children = collections.defaultdict(list)
+    for piece in held:
+        children[piece[:-1]].append(piece)
+
+    def probability(piece, toxic):
+        family = children[piece[:-1]]
+        backoff = len(held[piece]) / sum(len(held[x]) for x in family)
+        total = sum(seen[toxic][x] for x in family)
+        if not total:
+            return backoff
+        freed = toxicity.DISCOUNT * sum(seen[toxic][x] > 0 for x in family)
+        return (max(seen[toxic][piece] - toxicity.DISCOUNT, 0) + freed * backoff) / total
+
+    for parent in [(), (b"insu",), (b"hous", b"housin"), (b"vile", b"vile", b"vile")]:
+        for toxic in (True, False):
+            assert sum(probability(x, toxic) for x in children[parent]) == pytest.approx(1) or not children[parent]
+
+    def ratio(path):
+        value = shown = 0.0
+        for k, piece in enumerate(path):
+            if len(held.get(piece, ())) < toxicity.LEAST_DOCS:
+                break
+            step = math.log(probability(piece, True)) - math.log(probability(piece, False))
+            value += step
+            if abs(step) >= (toxicity.TELLING if k else toxicity.TELLING / 2):
+                shown = value
+        return shown
+
+    frame = spark.createDataFrame([(t, int(y)) for t, y in docs], "text string, toxic int").repartition(3)
+    counts = toxicity.with_totals(toxicity.count_pieces(frame)).toArrow()
+    tables = toxicity.log_ratios({c: counts[c].to_numpy() for c in counts.column_names})
+    assert len(tables) == 4 and len(tables[3][0])
+    asked = [t for t, _ in docs] + ["unseen words here", "insult idiot insult", "kind house"]
+    means, excess, words = toxicity.mean_evidence(pa.array(asked, pa.string()), tables, [toxicity.quick(t) for t in tables])
+    for text, mean, more, n in zip(asked, means, excess, words):
+        wanted = [ratio(p) for p in paths(text)]
+        assert n == len(wanted)
+        assert mean == pytest.approx(sum(wanted) / max(1, n), abs=1e-9)
+        assert more == pytest.approx(sum(max(x - toxicity.EXCESS, 0) for x in wanted) / max(1, n), abs=1e-9)
