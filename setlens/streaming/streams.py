@@ -80,14 +80,28 @@ def start_index(index: PairColourIndex, keyed: DataFrame, path: str) -> None:
     keyed.write.mode("overwrite").parquet(f"{path}/members/v=0")
 
 
+def newest(batch: DataFrame, path: str, number: int) -> DataFrame:
+    """(key, last, at): the last operation of each key of a batch, if none applied before is later. Files of a stream come by their times of writing,
+    which needn't be the order of the operations in them. What was applied stays under path/applied, deletions too."""
+    last = batch.groupBy("key").agg(F.max_by(F.struct("op", "set_id"), "at").alias("last"), F.max("at").alias("at"))
+    if number == 0:
+        return last
+    applied = batch.sparkSession.read.schema(last.select("key", F.col("at").alias("done")).schema).parquet(*(f"{path}/applied/v={k}" for k in range(1, number + 1)))
+    known = applied.groupBy("key").agg(F.max("done").alias("done"))
+    return last.join(known, "key", "left").where("done IS NULL OR done < at").select("key", "last", "at")
+
+
 def keep_index(log: DataFrame, path: str, **how) -> None:
     """Applies a stream of operations (op, key, set_id, at) batch by batch: batch k reads version k of the index and its members from path and writes
-    version k + 1 of both, so a replayed batch writes the same and a restarted stream goes on where it ended. Begin with start_index()."""
+    version k + 1 of both, so a replayed batch writes the same and a restarted stream goes on where it ended. An operation that comes after a later one
+    of its key (by at) changes nothing. Begin with start_index()."""
 
     def apply(batch: DataFrame, number: int) -> None:
         spark = batch.sparkSession
         index, keyed = PairColourIndex.load(spark, path, number), spark.read.parquet(f"{path}/members/v={number}")
-        ops = cut(maintain.fold_operations(batch))
+        last = cut(newest(batch, path, number))
+        last.select("key", F.col("at").alias("done")).write.mode("overwrite").parquet(f"{path}/applied/v={number + 1}")
+        ops = last.select("key", "last.op", "last.set_id")
         maintain.next_members(keyed, ops).write.mode("overwrite").parquet(f"{path}/members/v={number + 1}")
         maintain.apply_operations(index, keyed, ops, **how).kept().save(path, number + 1)
 
