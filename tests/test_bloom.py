@@ -34,3 +34,19 @@ def test_queries_agree_with_sql_on_a_table_of_another_size(spark, name):
     told = con.execute(catalogue.ORACLES[name])
     names = [c[0] for c in told.description]
     assert sorted(map(str, map(tuple, mine.select(*names).collect()))) == sorted(map(str, told.fetchall()))
+
+
+@pytest.mark.parametrize("block, stripe", ((bloom.BLOCK, bloom.STRIPE), (64, 1 << 10)))
+def test_counts_of_errors_are_those_of_the_answers(spark, monkeypatch, block, stripe):
+    monkeypatch.setattr(bloom, "BLOCK", block)
+    monkeypatch.setattr(bloom, "STRIPE", stripe)
+    keyed = synthetic_keys(spark, 1500, 8)
+    hashed = keyed.select(bloom.hashing.base(keyed["key"], "0").cast("int").alias("a"), bloom.hashing.base(keyed["key"], "1").cast("int").alias("b"), "set_id").repartition(3)
+    shapes = [(method, sets, 4.0) for sets in (8, 2) for method in METHODS]
+    want = []
+    for method, sets, per_key in shapes:
+        mine = keyed.selectExpr("key", f"set_id % {sets} AS set_id")
+        want.append(bloom.answers(mine, method, 1500, sets, per_key, copy=0).where("NOT correct").count())
+    assert min(want) > 0
+    # all shapes in one pass, and each in one of its own
+    assert bloom.error_counts(hashed, 1500, shapes) == bloom.error_counts(hashed, 1500, shapes, copy=1) == want
