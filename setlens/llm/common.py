@@ -116,9 +116,10 @@ def letters(fold: bool) -> np.ndarray:
 LETTERS, FOLDED = letters(False), letters(True)
 
 
-def prefix_sums(data: np.ndarray, numbers: np.ndarray) -> np.ndarray:
+def prefix_sums(data: np.ndarray, numbers: np.ndarray | None) -> np.ndarray:
+    """Of the numbers that data points to, or of data itself."""
     sums = np.zeros(len(data) + 1, np.uint64)
-    np.cumsum(numbers[data] * powers(len(data) + 1)[0][: len(data)], out=sums[1:])
+    np.cumsum((data if numbers is None else numbers[data]) * powers(len(data) + 1)[0][: len(data)], out=sums[1:])
     return sums
 
 

@@ -13,6 +13,9 @@ pairs of ranks at an offset, Spark brings equal pairs together, and what is uniq
    cells that were settled one representative stands in, so that no partner is missed.
 
 Fingerprints are 64-bit polynomials; steps 2 and 3 compare two of them (128 bits), and step 1 needs no exactness.
+Passages of fewer bytes stay in the text. So that they can be seen, shared_runs() counts a text's runs of WORDS words that other rows hold
+too, over words in place of bytes: step 1 leaves the candidates, whose 64-bit ranks Spark brings together.
+
 No group is gathered: rows are counted by partial sums and marks joined back by rank; of a text, however often it occurs, the distinct marks are.
 
 Defined results: null text is empty; texts shorter than LENGTH keep everything; equal rows are copies of each other;
@@ -28,10 +31,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import LETTERS, cut, flat, map_arrow, powers, prefix_sums, release, scramble, table
+from .common import LETTERS, cut, flat, map_arrow, powers, prefix_sums, release, scramble, table, word_hashes
 
 LENGTH = 400
 CELL = 32
+#: A run of so many words is a passage of over 50.
+WORDS = 51
 #: A longer text is worked off in pieces of this many starts.
 PIECE = 1 << 22
 LEAST_BITS, MOST_BITS = 20, 28
@@ -39,11 +44,11 @@ POSITION = np.uint64((1 << 24) - 1)
 
 
 class Positions:
-    """Fingerprints of any substring of data, and the anchors of all starts."""
+    """Fingerprints of any substring of data (bytes, or hashes of words), and the anchors of all starts."""
 
     def __init__(self, data: np.ndarray, length: int):
         self.n, self.half = len(data), length // 2
-        self.sums, self.down = prefix_sums(data, LETTERS), powers(len(data) + 1)[1]
+        self.sums, self.down = prefix_sums(data, LETTERS if data.dtype == np.uint8 else None), powers(len(data) + 1)[1]
         self.halves = scramble((self.sums[self.half :] - self.sums[: self.n - self.half + 1]) * self.down[: self.n - self.half + 1]) if self.n >= self.half else np.zeros(0, np.uint64)
         window, keys = length - self.half + 1, (self.halves & ~POSITION) | np.arange(len(self.halves), dtype=np.uint64)
         step = 1
@@ -72,13 +77,18 @@ def pieces(data: np.ndarray, offsets: np.ndarray, length: int):
                 yield part, s - offsets[k], starts, np.full(len(starts), k)
 
 
-def anchor_counts(docs: DataFrame, length: int = LENGTH) -> DataFrame:
+def words_of(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """Hashes of all words, and for each text the index of its first: what flat() gives for bytes."""
+    return word_hashes(column, fold=False)
+
+
+def anchor_counts(docs: DataFrame, length: int = LENGTH, units=flat) -> DataFrame:
     """(rank, n) of anchors; ranks are scrambled again, since anchors are minima and their high bits alike."""
 
     def make():
         def step(batch: pa.RecordBatch) -> pa.RecordBatch:
             found = [np.zeros(0, np.uint64)]
-            for part, _, starts, rows in pieces(*flat(batch.column(0)), length):
+            for part, _, starts, rows in pieces(*units(batch.column(0)), length):
                 if len(starts):
                     at = Positions(part, length)
                     a = at.anchors[starts]
@@ -103,6 +113,13 @@ def bitmap(ranks: DataFrame) -> tuple[int, np.ndarray]:
     return bits, out
 
 
+def held(anchors: tuple[int, np.ndarray], ranks: np.ndarray) -> np.ndarray:
+    """Which ranks have their place in a bitmap() set."""
+    bits, words = anchors
+    address = (ranks >> np.uint64(64 - bits)).astype(np.int64)
+    return (words[address >> 5] >> (address & 31).astype(np.uint32)) & np.uint32(1) == 1
+
+
 def among(rows: DataFrame, keys: DataFrame) -> DataFrame:
     """The rows whose key's place in a bitmap of keys is set: all with such a key and few others.
 
@@ -122,8 +139,6 @@ def with_cells(docs: DataFrame, anchors, length: int = LENGTH) -> DataFrame:
     kind = docs.schema["doc_id"].dataType.simpleString()
 
     def make():
-        bits, words = anchors.value
-
         def step(batch: pa.RecordBatch) -> pa.RecordBatch:
             data, offsets = flat(batch.column(2))
             whole = [data[a:b] for a, b in zip(offsets[:-1], offsets[1:], strict=True)]
@@ -133,8 +148,7 @@ def with_cells(docs: DataFrame, anchors, length: int = LENGTH) -> DataFrame:
                     continue
                 at = Positions(part, length)
                 a = at.anchors[starts]
-                address = (scramble(at.halves[a]) >> np.uint64(64 - bits)).astype(np.int64)
-                hit = (words[address >> 5] >> (address & 31).astype(np.uint32)) & np.uint32(1) == 1
+                hit = held(anchors.value, scramble(at.halves[a]))
                 p, a, r = starts[hit], a[hit], rows[hit]
                 if not len(p):
                     continue
@@ -176,8 +190,7 @@ def with_cells(docs: DataFrame, anchors, length: int = LENGTH) -> DataFrame:
 
         return step
 
-    keyed = docs.select("doc_id", F.xxhash64("doc_id", "text").alias("key"), "text")
-    return map_arrow(keyed, make, f"doc_id {kind}, key long, n_bytes long, sha string, body binary, inner array<long>, outer array<long>, span array<long>")
+    return map_arrow(keyed(docs), make, f"doc_id {kind}, key long, n_bytes long, sha string, body binary, inner array<long>, outer array<long>, span array<long>")
 
 
 def spans(low: np.ndarray, high: np.ndarray) -> np.ndarray:
@@ -237,15 +250,57 @@ def repeated_starts(rows: DataFrame, length: int = LENGTH) -> DataFrame:
     return cut(marks.unionAll(late).groupBy("key").agg(F.collect_set("span").alias("marks")))
 
 
-def find_repeats(docs: DataFrame, length: int = LENGTH, keep_text: bool = False) -> DataFrame:
-    """(doc_id, n_bytes, n_removed, n_spans, kept_sha256[, kept binary]) of each document; kept is null where no anchor repeats, all of the text being kept."""
+def keyed(docs: DataFrame) -> DataFrame:
+    return docs.select("doc_id", F.xxhash64("doc_id", "text").alias("key"), "text")
+
+
+def shared_runs(docs: DataFrame, words: int = WORDS) -> DataFrame:
+    """(key, n_shared_runs) of texts that have any: their distinct runs of so many words that another row holds too."""
+    anchors = docs.sparkSession.sparkContext.broadcast(bitmap(anchor_counts(docs, words, words_of).where("n > 1")))
+
+    def make():
+        def step(batch: pa.RecordBatch) -> pa.RecordBatch:
+            run, row = [np.zeros(0, np.uint64)], [np.zeros(0, np.int64)]
+            for part, _, starts, rows in pieces(*words_of(batch.column(1)), words):
+                if len(starts):
+                    at = Positions(part, words)
+                    hit = held(anchors.value, scramble(at.halves[at.anchors[starts]]))
+                    run.append(at.rank(starts[hit], words))
+                    row.append(rows[hit])
+            run, row = np.concatenate(run), np.concatenate(row)
+            order = np.lexsort((run, row))
+            run, row = run[order], row[order]
+            new = np.append(True, (run[1:] != run[:-1]) | (row[1:] != row[:-1]))[: len(run)]
+            ends = np.append(0, np.cumsum(np.bincount(row[new], minlength=batch.num_rows))).astype(np.int32)
+            return pa.RecordBatch.from_arrays([batch.column(0), pa.ListArray.from_arrays(pa.array(ends), pa.array(run[new].view(np.int64)))], names=["key", "runs"])
+
+        return step
+
+    rows = cut(map_arrow(keyed(docs).select("key", "text"), make, "key long, runs array<long>").where("size(runs) > 0"))
+    anchors.unpersist()
+    runs = rows.select("key", F.explode("runs").alias("run"))
+    twice = runs.groupBy("run").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("run")
+    # rows of one key are equal, so each has all of the key's runs
+    found = runs.join(twice, "run").groupBy("key").agg(F.count(F.lit(1)).alias("n"))
+    return cut(found.join(rows.groupBy("key").agg(F.count(F.lit(1)).alias("copies")), "key").select("key", F.expr("n div copies").alias("n_shared_runs")))
+
+
+def find_repeats(docs: DataFrame, length: int = LENGTH, keep_text: bool = False, words: int = 0) -> DataFrame:
+    """(doc_id, n_bytes, n_removed, n_spans, kept_sha256[, n_shared_runs][, kept binary]) of each document; kept is null where no anchor repeats, all of the text being kept.
+    With words, n_shared_runs counts what shared_runs() does."""
     docs = docs.select("doc_id", "text")
+    shared = shared_runs(docs, words) if words else None
+    more = ["n_shared_runs"] * (words > 0)
+    release(docs.sparkSession)
     anchors = docs.sparkSession.sparkContext.broadcast(bitmap(anchor_counts(docs, length).where("n > 1")))
     rows = cut(with_cells(docs, anchors, length))
     marked = repeated_starts(rows, length)
     release(docs.sparkSession)
     kind = docs.schema["doc_id"].dataType.simpleString()
 
+    def counted(frame: DataFrame) -> DataFrame:
+        return frame.join(shared, "key", "left").withColumn("n_shared_runs", F.coalesce("n_shared_runs", F.lit(0).cast("long"))) if words else frame
+
     def run(batches):
         for batch in batches:
             out = []
@@ -257,18 +312,18 @@ def find_repeats(docs: DataFrame, length: int = LENGTH, keep_text: bool = False)
                 out.append((int(gone.sum()), int((np.diff(np.concatenate([[0], gone.astype(np.int8)])) == 1).sum()), hashlib.sha256(kept).hexdigest(), kept))
             columns = list(zip(*out, strict=True)) or [[]] * 4
             arrays = [batch.column(0), batch.column(1), pa.array(columns[0], pa.int64()), pa.array(columns[1], pa.int64()), pa.array(columns[2], pa.string())]
-            names = ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"]
-            yield pa.RecordBatch.from_arrays(arrays + [pa.array(columns[3], pa.binary())] * keep_text, names=names + ["kept"] * keep_text)
+            names = ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", *more]
+            yield pa.RecordBatch.from_arrays(arrays + batch.columns[5:] + [pa.array(columns[3], pa.binary())] * keep_text, names=names + ["kept"] * keep_text)
 
-    schema = f"doc_id {kind}, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept binary" * keep_text
-    loud = among(rows.where("body IS NOT NULL"), marked).join(marked, "key").select("doc_id", "n_bytes", "sha", "body", "marks").mapInArrow(run, schema)
+    schema = f"doc_id {kind}, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", n_shared_runs long" * len(more) + ", kept binary" * keep_text
+    loud = counted(among(rows.where("body IS NOT NULL"), marked).join(marked, "key")).select("doc_id", "n_bytes", "sha", "body", "marks", *more).mapInArrow(run, schema)
     marked_keys = marked.select("key")
-    quiet = rows.select("doc_id", "n_bytes", "sha", "key", *(["body"] if keep_text else [])).join(marked_keys, "key", "left_anti").select("doc_id", "n_bytes", F.lit(0).cast("long").alias("n_removed"), F.lit(0).cast("long").alias("n_spans"), F.col("sha").alias("kept_sha256"), *([F.col("body").alias("kept")] * keep_text))
+    quiet = counted(rows.select("doc_id", "n_bytes", "sha", "key", *(["body"] if keep_text else [])).join(marked_keys, "key", "left_anti")).select("doc_id", "n_bytes", F.lit(0).cast("long").alias("n_removed"), F.lit(0).cast("long").alias("n_spans"), F.col("sha").alias("kept_sha256"), *more, *([F.col("body").alias("kept")] * keep_text))
     return quiet.unionByName(loud)
 
 
 def op7_repeated_strings(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return find_repeats(table(spark, sf_dir, "documents"))
+    return find_repeats(table(spark, sf_dir, "documents"), words=WORDS)
 
 
 def brute_force(texts: list[str | None], length: int = LENGTH) -> list[tuple[int, int, int, str]]:

@@ -268,6 +268,21 @@ def test_repeats(spark, rows):
     assert repeats.find_repeats(docs.limit(0)).count() == 0
 
 
+def test_repeats_of_words(spark, rows):
+    passage, twice = prose(30, 52), prose(31, 51)
+    texts = [prose(32, 90) + " " + passage + " " + prose(33, 10), passage.replace(" ", "\n\t", 7), passage.upper(), " ".join(passage.split()[:50]), twice + " x " + twice, "the " * 90, "the " * 60, passage, None, ""]
+    assert len(passage) < repeats.LENGTH
+    docs = table(spark, [(i, t, "a") for i, t in enumerate(texts + [t for _, t, _ in rows])] + [(1, texts[1], "a"), (7, texts[7], "b")])
+    everything = [(r["doc_id"], r["text"]) for r in docs.collect()]
+    bags = [{tuple(w[i : i + 51]) for i in range(len(w) - 50)} for w in (re.findall(r"[^\x20\x09-\x0D]+", t or "") for _, t in everything)]
+    counts = collections.Counter(x for b in bags for x in b)
+    got = repeats.find_repeats(docs, words=repeats.WORDS)
+    assert sorted((r["doc_id"], r["n_shared_runs"]) for r in got.collect()) == sorted((i, sum(counts[x] > 1 for x in b)) for (i, _), b in zip(everything, bags, strict=True))
+    assert {r["doc_id"]: r["n_shared_runs"] for r in got.where("doc_id < 10").collect()} == {0: 2, 1: 2, 2: 0, 3: 0, 4: 0, 5: 1, 6: 1, 7: 2, 8: 0, 9: 0}
+    assert sorted(r[:5] for r in map(tuple, got.collect())) == sorted(map(tuple, repeats.find_repeats(docs).collect()))
+    assert repeats.find_repeats(docs.limit(0), words=repeats.WORDS).count() == 0
+
+
 def test_repeats_in_pieces(spark, monkeypatch):
     text = prose(8, 700)
     data = np.frombuffer(text.encode(), np.uint8)
